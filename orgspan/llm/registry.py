@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from orgspan.llm import line_dedup
+from orgspan.llm import decontaminate, line_dedup
 
-MODULES = [line_dedup]
+MODULES = [line_dedup, decontaminate]
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
