@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from orgspan.llm import decontaminate, line_dedup
+from orgspan.llm import decontaminate, line_dedup, toxicity
 
-MODULES = [line_dedup, decontaminate]
+MODULES = [line_dedup, decontaminate, toxicity]
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
