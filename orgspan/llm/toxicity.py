@@ -131,7 +131,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str, sample: int, i
     return texts.join(picked, "key").groupBy(F.xxhash64("body"), "y").agg(F.first("body").alias("body")).select("body", "y")
 
 
-def learn(docs: DataFrame, labels: DataFrame, sample: int = 8000, most: int = 300, min_docs: int = 3, min_share: float = 0.025, id_col: str = "doc_id", text_col: str = "text", label: str = "toxic") -> Lexicon:
+def learn(docs: DataFrame, labels: DataFrame, sample: int = 8000, most: int = 300, min_docs: int = 3, min_share: float = 0.01, id_col: str = "doc_id", text_col: str = "text", label: str = "toxic") -> Lexicon:
     rows = training_rows(docs.where(~held_out(5, 0, id_col)), labels, label, sample, id_col, text_col)
     schema = arrow_schema("word string, y int, n long")
 
