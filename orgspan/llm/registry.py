@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from orgspan.llm import bpe, decontaminate, line_dedup, toxicity, vector_search
+from orgspan.llm import bpe, decontaminate, line_dedup, near_dedup, toxicity, vector_search
 
-MODULES = [line_dedup, decontaminate, bpe, toxicity, vector_search]
+MODULES = [line_dedup, decontaminate, near_dedup, bpe, toxicity, vector_search]
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
