@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from orgspan.llm import bpe, decontaminate, language, line_dedup, near_dedup, quality, toxicity, vector_search
+from orgspan.llm import bpe, decontaminate, language, license_scan, line_dedup, near_dedup, quality, substring_dedup, toxicity, vector_search
 
-MODULES = [line_dedup, decontaminate, near_dedup, bpe, toxicity, language, vector_search, quality]
+MODULES = [line_dedup, decontaminate, near_dedup, license_scan, bpe, toxicity, substring_dedup, language, vector_search, quality]
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
