@@ -35,11 +35,15 @@ def stem(token: Column) -> Column:
     # The word and its two regions travel as a struct, so that each step's word is computed once.
     state = F.array(F.struct(word.alias("w"), p1.alias("p1"), p2.alias("p2")))
     for step in (_step_one, _step_two, _step_three):
-        state = F.transform(state, lambda s, step=step: F.struct(step(s["w"], s["p1"], s["p2"]).alias("w"), s["p1"].alias("p1"), s["p2"].alias("p2")))
+        state = _applied(state, step)
     done = F.translate(F.element_at(state, 1)["w"], "UYäöü", "uyaou")
     return F.when(token.rlike(r"^\p{Lu}"), F.concat(F.upper(F.substring(done, 1, 1)), F.substring(done, F.lit(2), F.length(done)))).otherwise(done)
 
 
+def _applied(state: Column, step) -> Column:
+    return F.transform(state, lambda s: F.struct(step(s["w"], s["p1"], s["p2"]).alias("w"), s["p1"].alias("p1"), s["p2"].alias("p2")))
+
+
 def _step_one(w: Column, p1: Column, p2: Column) -> Column:
     found = _ends(w, p1, "ern|em|er|en|es|e|s")
     return F.when(found == "s", F.when(w.rlike("[bdfghklmnrt]s$"), _cut(w, 1)).otherwise(w)).when(found != "", F.substring(w, F.lit(1), F.length(w) - F.length(found))).otherwise(w)
