@@ -5,6 +5,8 @@ They are inputs, not methods: both engines start from the same invented companie
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 
 # Syllables and legal forms of the invented names.
@@ -62,7 +64,15 @@ def _run(spark: SparkSession, sf_dir: str, text: str) -> DataFrame:
     tables = _views(spark, sf_dir, "supplier customer nation region part")
     for name in tables:
         text = text.replace(f"from {name} ", f"from {{{name}}} ").replace(f"join {name} ", f"join {{{name}}} ").replace(f"from {name})", f"from {{{name}}})")
-    return spark.sql(text, **tables)
+    return _cut(spark.sql(text, **tables))
+
+
+def _cut(df: DataFrame) -> DataFrame:
+    """The rows behind a checkpoint: the long expressions of the fixture would otherwise be copied into every plan."""
+    context = df.sparkSession.sparkContext
+    if not context._jsc.sc().getCheckpointDir().isDefined():
+        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="orgspan-"))
+    return df.checkpoint(eager=True)
 
 
 def duck(text: str) -> str:

@@ -60,15 +60,29 @@ def expand(names: DataFrame, official: str = "official") -> DataFrame:
     A null or blank name has no forms. A step that leaves no letter or digit makes no alias and
     passes on what it was given.
     """
-    ladder = names.withColumn("_0", F.trim(F.regexp_replace(F.col(official), r"\s+", " "))).where(F.col("_0") != "")
-    for k, step in enumerate(STEPS):
-        cleaned = step(F.col(f"_{k}"))
-        ladder = ladder.withColumn(f"_{k + 1}", F.when(cleaned.rlike(r"\p{L}"), cleaned).otherwise(F.col(f"_{k}")))
-    plain = [F.struct(F.lit(k).alias("step"), F.col(f"_{k}").alias("form"), F.lit(False).alias("stemmed")) for k in range(5)]
-    stems = [F.struct(F.lit(k + 5).alias("step"), stem_name(F.col(f"_{k}")).alias("form"), F.lit(True).alias("stemmed")) for k in range(5)]
-    seen = F.array(*plain, *stems)
-    first = F.filter(seen, lambda x: ~F.exists(seen, lambda y: (y["step"] < x["step"]) & (y["form"] == x["form"]) & (y["stemmed"] == x["stemmed"])))
-    return ladder.select(*names.columns, F.inline(first))
+    rungs = [F.trim(F.regexp_replace(F.col(official), r"\s+", " "))]
+    for step in STEPS:
+        rungs.append(_climb(rungs[-1], step))
+    plain = F.array(*rungs)
+
+    def forms(ladder: Column) -> Column:
+        stems = F.transform(ladder, lambda form, k: F.struct((k + 5).alias("step"), stem_name(form).alias("form"), F.lit(True).alias("stemmed")))
+        return F.concat(F.transform(ladder, lambda form, k: F.struct(k.alias("step"), form.alias("form"), F.lit(False).alias("stemmed"))), stems)
+
+    def distinct(seen: Column) -> Column:
+        return F.filter(seen, lambda x: ~F.exists(seen, lambda y: (y["step"] < x["step"]) & (y["form"] == x["form"]) & (y["stemmed"] == x["stemmed"])))
+
+    return names.where(F.trim(F.col(official)) != "").select(*names.columns, F.inline(_bind(_bind(plain, forms), distinct)))
+
+
+def _bind(value: Column, use) -> Column:
+    """use(value) with value worked out once, however often use mentions it."""
+    return F.element_at(F.transform(F.array(value), lambda x: use(x)), 1)
+
+
+def _climb(old: Column, step) -> Column:
+    """The next rung: the step's result, or the old name where no letter is left."""
+    return _bind(old, lambda name: _bind(step(name), lambda new: F.when(new.rlike(r"\p{L}"), new).otherwise(name)))
 
 
 def variant(forms: DataFrame, name: str) -> DataFrame:

@@ -189,11 +189,11 @@ forms as (select distinct source, name_id, step, form from (select source, name_
 _GRAMS = """names as (select distinct official as name from lists),
 sets as (select name, case when length(name) >= 3 then list_distinct(list_transform(range(1, length(name) - 1), lambda i: substr(name, i, 3))) else [name] end as g from names),
 e as (select name, len(g) as n, unnest(g) as x from sets),
-cos as (select a.name as a, b.name as b, count(*) as both, any_value(a.n) as na, any_value(b.n) as nb from e a join e b on a.x = b.x and a.name < b.name group by 1, 2)"""
+cos as (select a.name as a, b.name as b, count(*) as shared, any_value(a.n) as na, any_value(b.n) as nb from e a join e b on a.x = b.x and a.name < b.name group by 1, 2)"""
 _RATIO = "select x, y, matched, nx.n as n_x, ny.n as n_y, round(matched / (nx.n + ny.n - matched), 6) as ratio from m join sizes nx on nx.source = x join sizes ny on ny.source = y"
 _SIZES = "sn as (select distinct source, official from lists), sizes as (select source, count(*) as n from sn group by source)"
 _PUB = "pub as (select * from (values " + ", ".join("(" + ", ".join("null::double" if v is None else repr(v) for v in row) + ")" for row in tables.PUBLISHED) + ") t(list, variant, p, r, f1, crf_p, crf_r, crf_f1))"
-_PAIR_SQL = f"with {_L}, {_GRAMS} select a, b, round(both / sqrt(na * nb), 6) as cosine from cos where 10000 * both * both >= 6400 * na * nb"
+_PAIR_SQL = f"with {_L}, {_GRAMS} select a, b, round(shared / sqrt(na * nb), 6) as cosine from cos where 10000 * shared * shared >= 6400 * na * nb"
 
 ALL = {
     "q_sentences": (q_sentences, f"with {_SENT} select doc_id, sent_no, cast(len(regexp_extract_all(sentence, '{_TOK}')) as int) as n_tokens, md5(array_to_string(regexp_extract_all(sentence, '{_TOK}'), ' ')) as digest from sents"),
@@ -212,11 +212,11 @@ ALL = {
     "q_benchmark_scan": (q_benchmark_scan, f"with recursive {_CANDS}, {_WALK} select doc_id, sent_no, start, len from walk"),
     "q_benchmark_scan_join": (q_benchmark_scan_join, f"with recursive {_CANDS}, {_WALK} select doc_id, sent_no, start, len from walk"),
     "q_overlap_exact": (q_overlap_exact, f"with {_L}, {_SIZES}, m as (select a.source as x, b.source as y, count(*) as matched from sn a join sn b using (official) group by 1, 2) {_RATIO}"),
-    "q_overlap_fuzzy": (q_overlap_fuzzy, f"with {_L}, {_SIZES}, {_GRAMS}, near as (select a, b from cos where 10000 * both * both >= 6400 * na * nb), sym as (select a, b from near union all select b, a from near union all select name, name from names), m as (select p.source as x, q.source as y, count(distinct a) as matched from sym join sn p on p.official = a join sn q on q.official = b group by 1, 2) {_RATIO}"),
+    "q_overlap_fuzzy": (q_overlap_fuzzy, f"with {_L}, {_SIZES}, {_GRAMS}, near as (select a, b from cos where 10000 * shared * shared >= 6400 * na * nb), sym as (select a, b from near union all select b, a from near union all select name, name from names), m as (select p.source as x, q.source as y, count(distinct a) as matched from sym join sn p on p.official = a join sn q on q.official = b group by 1, 2) {_RATIO}"),
     "q_fuzzy_pairs": (_pairs("prefix"), _PAIR_SQL),
     "q_fuzzy_pairs_gram": (_pairs("gram"), _PAIR_SQL),
     "q_fuzzy_cross": (_pairs("cross"), _PAIR_SQL),
-    "q_theta_sweep": (q_theta_sweep, f"with {_L}, {_GRAMS}, t as (select unnest([70, 75, 80, 85, 90, 95]) as theta) select cast(theta as int) as theta, count(*) filter (where both / sqrt(na * nb) >= theta / 100 - 1e-12) as n_pairs from t, cos where 10000 * both * both >= 4900 * na * nb group by theta"),
+    "q_theta_sweep": (q_theta_sweep, f"with {_L}, {_GRAMS}, t as (select unnest([70, 75, 80, 85, 90, 95]) as theta) select cast(theta as int) as theta, count(*) filter (where shared / sqrt(na * nb) >= theta / 100 - 1e-12) as n_pairs from t, cos where 10000 * shared * shared >= 4900 * na * nb group by theta"),
     "q_variant_means": (q_variant_means, f"with {_PUB} select variant, round(avg(p), 4) as p, round(avg(r), 4) as r, round(avg(f1), 4) as f1, round(avg(crf_p), 4) as crf_p, round(avg(crf_r), 4) as crf_r, round(avg(crf_f1), 4) as crf_f1 from pub where list <> 'NONE' group by variant"),
     "q_transitions": (q_transitions, f"with {_PUB}, l as (select case when list = 'NONE' then 'none' else variant end as v, avg(crf_p) as p, avg(crf_r) as r, avg(crf_f1) as f1 from pub group by 1), s as (select * from (values ('none', 'base'), ('base', 'alias'), ('alias', 'alias_stem')) t(a, b)) select a as from_variant, b as to_variant, round(y.p - x.p, 4) as d_p, round(y.r - x.r, 4) as d_r, round(y.f1 - x.f1, 4) as d_f1 from s join l x on x.v = a join l y on y.v = b"),
     "q_gold_stats": (q_gold_stats, None),
