@@ -14,8 +14,8 @@ the number of classes, not with its square, and a group linked through and throu
 first round. Keys that hold more than a thousandth of all rows (at most a thousand by definition)
 are joined by broadcast instead of being shuffled to one task.
 
-Components come from least labels with pointer jumping, in a number of rounds that grows with the
-logarithm of the longest chain; all of it stays in DataFrames cut by checkpoints.
+Components of up to two million links come from one task's union-find; of more, from least labels
+with pointer jumping, in a number of rounds that grows with the logarithm of the longest chain; all of it stays in tables of the shared folder.
 
 Defined results: a null text or one without words has an empty set: no links, its own component.
 Fewer words than a shingle make one shingle of the whole. Rows of equal id are separate members of
@@ -25,7 +25,7 @@ ids count as the smallest id.
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -34,9 +34,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from orgspan.llm.common import LOWER_BYTES, arrow_schema, cut, id_back, ids_and_bodies, read, stored
+from orgspan.llm.common import LOWER_BYTES, arrow_schema, id_back, ids_and_bodies, read, stored
 
 SETS = "id long, s1 long, s2 long, n long, shingles binary"
+SIGNED = "id long, s1 long, s2 long, n long, registers binary"
+#: Classes whose ids are broadcast to pick their texts; more of them are joined by a shuffle.
+FEW_CLASSES = 500_000
 MANTISSA = 10
 
 
@@ -92,6 +95,10 @@ def estimate(equal: Column, count: int) -> Column:
     return (equal / F.lit(float(count)) - chance) / (1 - chance)
 
 
+def names_of(sets: list[np.ndarray]) -> np.ndarray:
+    return np.frombuffer(b"".join(xxhash.xxh3_128_digest(s.tobytes()) for s in sets), "<i8").reshape(-1, 2)
+
+
 def shingle_sets(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, s1, s2, n, shingles): the set, its size and its 128-bit name."""
     schema = arrow_schema(SETS)
@@ -99,12 +106,40 @@ def shingle_sets(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: s
     def emit(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sets = [shingle_hashes(b, size) for b in batch.column("body").to_pylist()]
-            names = np.frombuffer(b"".join(xxhash.xxh3_128_digest(s.tobytes()) for s in sets), "<i8").reshape(-1, 2)
+            names = names_of(sets)
             yield pa.record_batch([batch.column("id"), names[:, 0].copy(), names[:, 1].copy(), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], schema=schema)
 
     return ids_and_bodies(docs, id_col, text_col).mapInArrow(emit, SETS)
 
 
+def signed_sets(docs: DataFrame, size: int, count: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, s1, s2, n, registers): name, size and compressed registers of the set, without the set."""
+    seeds, schema = seeds_of(count), arrow_schema(SIGNED)
+
+    def emit(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [shingle_hashes(b, size) for b in batch.column("body").to_pylist()]
+            names = names_of(sets)
+            known: dict[tuple[int, int], bytes] = {}
+            regs = []
+            for name, one in zip(map(tuple, names.tolist()), sets, strict=True):
+                if name not in known:
+                    known[name] = registers(one, seeds).tobytes() if len(one) else b""
+                regs.append(known[name])
+            yield pa.record_batch([batch.column("id"), names[:, 0].copy(), names[:, 1].copy(), pa.array([len(s) for s in sets], pa.int64()), pa.array(regs, pa.binary())], schema=schema)
+
+    return ids_and_bodies(docs, id_col, text_col).mapInArrow(emit, SIGNED)
+
+
+def sets_of(docs: DataFrame, wanted: DataFrame, size: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(c, shingles) of the wanted classes (c, id, s1, s2), from their texts read again."""
+    few = wanted.count() <= FEW_CLASSES
+    sized = (lambda df: F.broadcast(df)) if few else (lambda df: df)
+    texts = ids_and_bodies(docs, id_col, text_col).join(sized(wanted.select("id").distinct()), "id", "left_semi")
+    rows = shingle_sets(texts, size, "id", "body").join(sized(wanted), ["id", "s1", "s2"])
+    return rows.groupBy("c").agg(F.first("shingles").alias("shingles"))  # rows of equal id and set are one class
+
+
 def join_hot(left: DataFrame, right: DataFrame, left_on: list[str], right_on: list[str], values: list[str], weight: str, total: int) -> DataFrame:
     """left with the values of right (unique on right_on); keys of over total / 1000 rows of left (column `weight` of right) by broadcast."""
     keys = [f"_k{i}" for i in range(len(left_on))]
@@ -117,18 +152,10 @@ def join_hot(left: DataFrame, right: DataFrame, left_on: list[str], right_on: li
     return second.select(*[F.col(c) for c in left.columns], *[F.coalesce(F.col(f"_hot_{v}"), F.col(f"_rest_{v}")).alias(v) for v in values])
 
 
-def band_keys(sets: DataFrame, bands: int, rows: int) -> DataFrame:
-    """(c, n, registers, keys): the class's registers and the hash of each band."""
-    seeds = seeds_of(bands * rows)
-    schema = arrow_schema("c long, n long, registers binary, keys array<long>")
-
-    def emit(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            regs = [registers(np.frombuffer(s, np.uint64), seeds) for s in batch.column("shingles").to_pylist()]
-            keys = [[xxhash.xxh3_64_intdigest(r[b * rows : (b + 1) * rows].tobytes(), b) - 2**63 for b in range(bands)] for r in regs]
-            yield pa.record_batch([batch.column("c"), batch.column("n"), pa.array([r.tobytes() for r in regs], pa.binary()), pa.array(keys, pa.list_(pa.int64()))], schema=schema)
-
-    return sets.mapInArrow(emit, "c long, n long, registers binary, keys array<long>")
+def band_members(signatures: DataFrame, bands: int, rows: int) -> DataFrame:
+    """(key, c, n): a row a band of each class, keyed by the hash of the band's registers."""
+    keys = F.array(*[F.xxhash64(F.substring("registers", 2 * rows * b + 1, 2 * rows), F.lit(b)) for b in range(bands)])
+    return signatures.select(F.explode(keys).alias("key"), "c", "n")
 
 
 def candidates(members: DataFrame, parts: DataFrame, turn: int, small: int) -> DataFrame:
@@ -160,8 +187,11 @@ def candidates(members: DataFrame, parts: DataFrame, turn: int, small: int) -> D
     return few_pairs.unionByName(chain)
 
 
-def verified(pairs: DataFrame, sets: DataFrame, signatures: DataFrame, count: int, percent: int, margin: float) -> DataFrame:
-    """The pairs (a, b) that reach the threshold on full sets; those whose estimate is far below are not compared."""
+def verified(pairs: DataFrame, sets: Callable[[DataFrame], DataFrame], signatures: DataFrame, count: int, percent: int, margin: float) -> DataFrame:
+    """The pairs (a, b) that reach the threshold on full sets; those whose estimate is far below are not compared.
+
+    sets gives (c, shingles) of a DataFrame of classes (c): only classes of a possible pair send their sets.
+    """
 
     @F.arrow_udf("int")
     def equal_registers(x: pa.Array, y: pa.Array) -> pa.Array:
@@ -180,23 +210,47 @@ def verified(pairs: DataFrame, sets: DataFrame, signatures: DataFrame, count: in
     side = lambda df, name, value: df.select(F.col("c").alias(name), F.col(value).alias(f"{value}_{name}"))
     near = possible.join(side(signatures, "a", "registers"), "a").join(side(signatures, "b", "registers"), "b")
     near = near.withColumn("e", equal_registers("registers_a", "registers_b")).where(estimate(F.col("e"), count) >= percent / 100 - margin).select("a", "b")
-    near = cut(near)
-    full = near.join(side(sets, "a", "shingles"), "a").join(side(sets, "b", "shingles"), "b")
+    near = stored(near)
+    full_sets = sets(near.select(F.explode(F.array("a", "b")).alias("c")).distinct())
+    full = near.join(side(full_sets, "a", "shingles"), "a").join(side(full_sets, "b", "shingles"), "b")
     return full.withColumn("ok", linked("shingles_a", "shingles_b")).where("ok").select("a", "b")
 
 
-def components(links: DataFrame, nodes: DataFrame | None = None) -> DataFrame:
-    """(c, p): of every linked class the least class it can reach."""
-    both = cut(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    labels = cut(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("p")).withColumnRenamed("a", "c"))
+def united(links: DataFrame) -> DataFrame:
+    """(c, p) of a bounded number of links, by one task's union-find."""
+
+    def unite(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parent: dict[int, int] = {}
+
+        def root(x: int) -> int:
+            while parent[x] != x:
+                parent[x] = parent[parent[x]]
+                x = parent[x]
+            return x
+
+        for batch in batches:
+            for a, b in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), strict=True):
+                a, b = root(parent.setdefault(a, a)), root(parent.setdefault(b, b))
+                parent[max(a, b)] = min(a, b)
+        yield pa.record_batch([pa.array(list(parent), pa.int64()), pa.array([root(x) for x in parent], pa.int64())], names=["c", "p"])
+
+    return stored(links.select("a", "b").coalesce(1).mapInArrow(unite, "c long, p long"))
+
+
+def components(links: DataFrame, in_task: int = 2_000_000) -> DataFrame:
+    """(c, p): of every linked class the least class it can reach; beyond `in_task` links by rounds of joins."""
+    if links.limit(in_task + 1).count() <= in_task:
+        return united(links)
+    both = stored(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
+    labels = stored(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("p")).withColumnRenamed("a", "c"))
     total = labels.count()
     while total:
         nearby = both.join(labels.select(F.col("c").alias("b"), "p"), "b").groupBy("a").agg(F.min("p").alias("q"))
-        lower = cut(labels.join(nearby.withColumnRenamed("a", "c"), "c").select("c", F.least("p", "q").alias("p"), F.col("p").alias("old")))
+        lower = stored(labels.join(nearby.withColumnRenamed("a", "c"), "c").select("c", F.least("p", "q").alias("p"), F.col("p").alias("old")))
         use = lower.groupBy("p").agg(F.count("*").alias("weight")).withColumnRenamed("p", "c")
         target = lower.select("c", F.col("p").alias("jump")).join(use, "c")
         jumped = join_hot(lower, target, ["p"], ["c"], ["jump"], "weight", total)
-        after = cut(jumped.select("c", F.least("p", F.coalesce("jump", "p")).alias("p"), "old"))
+        after = stored(jumped.select("c", F.least("p", F.coalesce("jump", "p")).alias("p"), "old"))
         changed = after.where("p <> old").limit(1).count()
         labels = after.select("c", "p")
         if not changed:
@@ -206,25 +260,29 @@ def components(links: DataFrame, nodes: DataFrame | None = None) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 32, rows: int = 4, small: int = 12, margin: float = 0.2, most_rounds: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n, component) of every row of docs; ids are the smallest long where null."""
-    sets = stored(shingle_sets(docs, size, id_col, text_col))
-    total = sets.count()
+    signed = stored(signed_sets(docs, size, bands * rows, id_col, text_col))
+    total = signed.count()
     name = ["s1", "s2"]
-    classes = cut(sets.where("n > 0").groupBy(*name).agg(F.min("id").alias("low"), F.count("*").alias("weight"), F.min("n").alias("n")).withColumn("c", F.monotonically_increasing_id()))
-    # One row stands for a class: the first of its least id; where one id has several texts, classes stay apart by name.
-    kept = classes.select(*name, "c", F.col("low").alias("id"))
-    one = cut(sets.join(kept, [*name, "id"]).groupBy("c").agg(F.min("n").alias("n"), F.first("shingles").alias("shingles")))
-    signatures = cut(band_keys(one, bands, rows))
-    members = cut(signatures.select(F.explode("keys").alias("key"), "c", "n"))
-    crowded = members.groupBy("key").agg(F.count("*").alias("m")).where("m > 1").select("key")
-    members = cut(members.join(crowded, "key", "left_semi"))
+    grouped = signed.where("n > 0").groupBy(*name).agg(F.min("id").alias("low"), F.count("*").alias("weight"), F.min("n").alias("n"), F.first("registers").alias("registers"))
+    # One row stands for a class: that of its least id; where one id has several texts, classes stay apart by name.
+    classes = stored(grouped.withColumn("c", F.monotonically_increasing_id()))
+    signatures = classes.select("c", "n", "registers")
+    every = band_members(signatures, bands, rows)
+    crowded = every.groupBy("key").agg(F.count("*").alias("m")).where("m > 1").select("key")
+    members = stored(every.join(crowded, "key", "left_semi"))
+
+    def full_sets(wanted: DataFrame) -> DataFrame:
+        rows_ = classes.join(wanted, "c", "left_semi").select("c", F.col("low").alias("id"), *name)
+        return sets_of(docs, stored(rows_), size, id_col, text_col)
+
     links, parts = None, None
     for turn in range(most_rounds):
         known = None if parts is None else members.select("c").distinct().join(parts, "c", "left").select("c", F.coalesce("p", "c").alias("p"))
         pairs = candidates(members, known, turn, small if turn == 0 else 2)
-        found = cut(verified(pairs, one, signatures, bands * rows, percent, margin))
+        found = stored(verified(pairs, full_sets, signatures, bands * rows, percent, margin))
         if not found.limit(1).count():
             break
-        links = found if links is None else cut(links.unionByName(found))
+        links = found if links is None else stored(links.unionByName(found))
         parts = components(links)
     named = classes.select(*name, "c", "low", "weight")
     if parts is not None:
@@ -233,8 +291,8 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, bands: in
         named = join_hot(named, least, ["p"], ["p"], ["component"], "members", total)
     else:
         named = named.withColumn("component", F.col("low"))
-    named = cut(named.select(*name, "component", "weight"))
-    rows_ = join_hot(sets.select("id", *name, "n"), named, name, name, ["component"], "weight", total)
+    named = stored(named.select(*name, "component", "weight"))
+    rows_ = join_hot(signed.select("id", *name, "n"), named, name, name, ["component"], "weight", total)
     return rows_.select("id", "n", F.coalesce("component", "id").alias("component"))
 
 
