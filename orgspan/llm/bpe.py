@@ -19,6 +19,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -56,13 +57,13 @@ def coded(docs: DataFrame, pattern: str, chunk_bytes: int, id_col: str, text_col
     schema = arrow_schema(CODED)
 
     def emit(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        find = splitter(pattern).findall
+        find, pack = splitter(pattern).findall, zstandard.ZstdCompressor(level=3).compress
         for batch in batches:
             part = batch.column("part")[0].as_py() if batch.num_rows else 0
             held, size, words = [], 0, {}
             for row, body in zip(batch.column("id").to_pylist(), batch.column("body").to_pylist(), strict=True):
                 codes = np.fromiter((words.setdefault(w, len(words)) for w in find(body.decode("utf-8", "replace"))), np.int32)
-                held.append((row, codes.tobytes()))
+                held.append((row, pack(codes.tobytes())))
                 size += len(body)
                 if size >= chunk_bytes:
                     yield chunk(part, emit.chunks, held, words)
@@ -84,7 +85,7 @@ def coded(docs: DataFrame, pattern: str, chunk_bytes: int, id_col: str, text_col
     return ids_and_bodies(docs, id_col, text_col).withColumn("part", F.spark_partition_id()).mapInArrow(emit, CODED)
 
 
-def encode(docs: DataFrame, vocabulary: Vocabulary, chunk_bytes: int = 1_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def encode(docs: DataFrame, vocabulary: Vocabulary, chunk_bytes: int = 4_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, ids): each document's token ids as little-endian unsigned 32-bit integers."""
     pattern, ranks = vocabulary.pattern, vocabulary.ranks
     table = stored(coded(docs, pattern, chunk_bytes, id_col, text_col))
@@ -125,7 +126,8 @@ def encode(docs: DataFrame, vocabulary: Vocabulary, chunk_bytes: int = 1_000_000
         ids: list[bytes] = [b""] * n
         for code, part in zip(order.tolist(), parts, strict=True):
             ids[code] = part
-        whole = [b"".join([ids[c] for c in np.frombuffer(codes, np.int32).tolist()]) for codes in left.column("codes").to_pylist()]
+        unpack = zstandard.ZstdDecompressor().decompress
+        whole = [b"".join([ids[c] for c in np.frombuffer(unpack(codes), np.int32).tolist()]) for codes in left.column("codes").to_pylist()]
         return pa.table([left.column("id"), pa.array(whole, pa.binary())], schema=result)
 
     return table.select("chunk", "id", "codes").groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(assemble, "id long, ids binary")
