@@ -74,19 +74,22 @@ def train(sentences: DataFrame, spec: FeatureSpec = BASE, bits: int = 18, l2: fl
 def extract(sentences: DataFrame, model: tuple[np.ndarray, np.ndarray], spec: FeatureSpec = BASE, bits: int = 18) -> DataFrame:
     """(doc_id, sent_no, start, len, confidence): mentions of a corpus; one map pass, weights by broadcast (2^bits rows)."""
     held = sentences.sparkSession.sparkContext.broadcast(model)
-    kind = "struct<labels: array<int>, chances: array<double>>"
-    arrow = pa.struct([("labels", pa.list_(pa.int32())), ("chances", pa.list_(pa.float64()))])
+    schema = pa.schema([("doc_id", pa.int64()), ("sent_no", pa.int32()), ("start", pa.int32()), ("len", pa.int32()), ("confidence", pa.float64())])
 
-    def decode(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+    def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w, trans = held.value
         for rows in batches:
-            batch = core.Batch([ids or [] for ids in rows.to_pylist()])
-            out: list[dict] = [{"labels": [], "chances": []} for _ in range(len(rows))]
+            batch = core.Batch([ids or [] for ids in rows.column("ids").to_pylist()])
+            docs, sents, out = rows.column("doc_id").to_pylist(), rows.column("sent_no").to_pylist(), []
             for at, path, chance in zip(batch.order, core.viterbi(batch, w, trans), core.marginals(batch, w, trans), strict=True):
-                out[at] = {"labels": path, "chances": chance}
-            yield pa.array(out, arrow)
+                out += [{"doc_id": docs[at], "sent_no": sents[at], "start": s, "len": e - s, "confidence": min(chance[s:e])} for s, e in runs(path)]
+            yield pa.RecordBatch.from_pylist(out, schema)
 
-    labelled = hashed(build(sentences, spec), bits).select("doc_id", "sent_no", F.arrow_udf(decode, kind).asNondeterministic()("ids").alias("d"))
-    found = labelled.select("doc_id", "sent_no", F.col("d.chances").alias("chances"), F.inline(spans(F.col("d.labels"))))
-    least = F.array_min(F.slice("chances", F.col("start") + 1, F.col("len")))
-    return found.select("doc_id", "sent_no", "start", "len", least.alias("confidence"))
+    ids = hashed(build(sentences, spec), bits).select(F.col("doc_id").cast("long"), "sent_no", "ids")
+    return ids.mapInArrow(decode, "doc_id long, sent_no int, start int, len int, confidence double")
+
+
+def runs(path: list[int]) -> Iterator[tuple[int, int]]:
+    """(start, end) of each run of 1."""
+    edges = np.flatnonzero(np.diff(np.r_[0, path, 0])).tolist()
+    return zip(edges[::2], edges[1::2], strict=True)

@@ -82,9 +82,11 @@ def w_crf_grid(spark, sf_dir):
 
 
 def w_extract_all(spark, sf_dir):
-    """Mentions of every document, by the model of the whole annotated sample."""
+    """Mentions of every document, with plants where its sentences have some, by the model of the whole annotated sample."""
     sents, _, _ = _annotated(spark, sf_dir)
-    return systems.extract(tokens.sentences(docs(spark, sf_dir)), systems.train(sents))
+    planted = gold.planted(spark, sf_dir).select("doc_id", "sent_no", "tokens")
+    rest = tokens.sentences(docs(spark, sf_dir)).join(planted.select("doc_id").distinct(), "doc_id", "left_anti")
+    return systems.extract(planted.unionByName(rest), systems.train(sents))
 
 
 _TOKENS = f"{_SENT}, st as (select regexp_extract_all(sentence, '{_TOK}') as t from sents)"
