@@ -7,12 +7,15 @@ bits (mantissa). Equal registers in all rows of a band make two classes candidat
 share of equal registers, corrected for those that collide by chance, estimates the Jaccard
 similarity and discards candidates far below the threshold; all others are verified on full sets.
 
-Large groups: all pairs are made only in buckets of up to `small` classes. A larger bucket links
-each class to its neighbours in an order by hash, and does so again with other orders, among
-classes of different components only, until a round finds no more links. Work thus grows with
-the number of classes, not with its square, and a group linked through and through is found in the
-first round. Keys that hold more than a thousandth of all rows (at most a thousand by definition)
-are joined by broadcast instead of being shuffled to one task.
+Large groups: in buckets of up to `small` classes all pairs are made. A larger bucket first links
+each class to its neighbours in an order by hash, and again in other orders as long as a round at
+least halves the pairs of different components that are left. All the pairs still left are then
+compared exactly: a bucket is cut into blocks, every two blocks meet in a task of their own, and the
+sizes of all intersections of their full sets come from products of 0/1 matrices. A group linked
+through and through is found by the neighbours, and its classes meet those of other components only;
+work grows with the square of a bucket only where its classes stay different. Keys that hold more
+than a thousandth of all rows (at most a thousand by definition) are joined by broadcast instead of
+being shuffled to one task.
 
 Components of up to two million links come from one task's union-find; of more, from least labels
 with pointer jumping, in a number of rounds that grows with the logarithm of the longest chain; all of it stays in tables of the shared folder.
@@ -216,6 +219,91 @@ def verified(pairs: DataFrame, sets: Callable[[DataFrame], DataFrame], signature
     return full.withColumn("ok", linked("shingles_a", "shingles_b")).where("ok").select("a", "b")
 
 
+def overlaps(left: list[np.ndarray], right: list[np.ndarray], width: int = 2048) -> np.ndarray:
+    """Sizes of the intersections of all left with all right sets (distinct 64-bit shingles)."""
+    shared = np.intersect1d(np.unique(np.concatenate(left)), np.unique(np.concatenate(right)), assume_unique=True)
+
+    def cells(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        row, flat = np.repeat(np.arange(len(sets)), [len(s) for s in sets]), np.concatenate(sets)
+        at = np.searchsorted(shared, flat)
+        held = at < len(shared)
+        held[held] = shared[at[held]] == flat[held]
+        order = np.argsort(at[held], kind="stable")
+        return row[held][order], at[held][order]
+
+    out = np.zeros((len(left), len(right)), np.float64)
+    (lr, lc), (rr, rc) = cells(left), cells(right)
+    for at in range(0, len(shared), width):
+        dense = []
+        for count, row, col in ((len(left), lr, lc), (len(right), rr, rc)):
+            lo, hi = np.searchsorted(col, (at, at + width))
+            one = np.zeros((count, min(width, len(shared) - at)), np.float32)
+            one[row[lo:hi], col[lo:hi] - at] = 1
+            dense.append(one)
+        out += dense[0] @ dense[1].T
+    return out.astype(np.int64)
+
+
+def left_over(members: DataFrame, parts: DataFrame) -> tuple[DataFrame, DataFrame, int]:
+    """(rows (key, c, n, p), groups (key, p, g, s), pairs): what is in buckets of several components, and their pairs of different ones."""
+    rows = stored(members.join(parts, "c"))
+    groups = stored(rows.groupBy("key", "p").agg(F.count("*").alias("g"), F.sum("n").alias("s")))
+    open_ = groups.groupBy("key").agg(F.sum("g").alias("m"), F.sum(F.col("g") * F.col("g")).alias("q")).where("m * m > q")
+    pairs = open_.agg(F.sum(((F.col("m") * F.col("m") - F.col("q")) / 2).cast("long"))).first()[0] or 0
+    keys = open_.select("key")
+    return rows.join(keys, "key", "left_semi"), groups.join(keys, "key", "left_semi"), pairs
+
+
+def compared(rows: DataFrame, groups: DataFrame, sets: Callable[[DataFrame], DataFrame], percent: int, most: int = 1000, weight: int = 1_000_000) -> DataFrame:
+    """(a, b): links that join all components holding a pair of one bucket that reaches the threshold; every pair of different components is compared.
+
+    A component of over `most` classes or `weight` shingles in a bucket has blocks of its own, which do not meet each other;
+    the other classes of the bucket share mixed blocks, which meet all blocks. Where a class falls is decided by its hash.
+    """
+    pieces = F.greatest(F.lit(1), F.ceil(F.col("g") / most), F.ceil(F.col("s") / weight)).cast("long")
+    big = (F.col("g") > most) | (F.col("s") > weight)
+    cuts = groups.withColumn("own", F.when(big, F.col("p")).otherwise(F.lit(-1).cast("long"))).groupBy("key", "own").agg(F.sum("g").alias("g"), F.sum("s").alias("s")).withColumn("pieces", pieces)
+    cuts = stored(cuts.select("key", "own", "pieces"))
+    blocks = cuts.select("key", "own", F.explode(F.sequence(F.lit(0).cast("long"), F.col("pieces") - 1)).alias("piece"))
+    x, y = (blocks.select("key", F.struct("own", "piece").alias(name)) for name in ("x", "y"))
+    meet = x.join(y, "key").where((F.col("x") <= F.col("y")) & ((F.col("x.own") != F.col("y.own")) | (F.col("x.own") < 0)))
+    sides = meet.select("key", "x", "y", F.explode(F.when(F.col("x") == F.col("y"), F.array(F.lit(0))).otherwise(F.array(F.lit(0), F.lit(1)))).alias("side"))
+    sides = sides.select("key", F.when(F.col("side") == 0, F.col("x")).otherwise(F.col("y")).alias("z"), "x", "y", "side").select("key", "z.own", "z.piece", "x", "y", "side")
+    own = groups.select("key", "p", F.when(big, F.col("p")).otherwise(F.lit(-1).cast("long")).alias("own"))
+    placed = rows.join(own, ["key", "p"]).join(cuts, ["key", "own"]).withColumn("piece", F.pmod(F.xxhash64("c", F.lit(77)), F.col("pieces")))
+    full = placed.select("key", "own", "piece", "c", "p").join(sets(rows.select("c").distinct()), "c")
+    dealt = full.join(sides, ["key", "own", "piece"]).select("key", "x", "y", "side", "c", "p", "shingles")
+
+    def links(table: pa.Table) -> pa.Table:
+        side, c, p = (table.column(k).to_numpy() for k in ("side", "c", "p"))
+        held = [np.frombuffer(b, np.uint64) for b in table.column("shingles").to_pylist()]
+        left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+        alone = table.column("x")[0] == table.column("y")[0]
+        if alone:
+            right = left
+        out: list[tuple[int, int]] = []
+        if len(left) and len(right):
+            sizes = np.array([len(h) for h in held])
+            both = overlaps([held[k] for k in left], [held[k] for k in right])
+            hit = (100 * both >= percent * (sizes[left][:, None] + sizes[right][None, :] - both)) & (p[left][:, None] != p[right][None, :])
+            root: dict[int, int] = {}
+
+            def find(k: int) -> int:
+                while root.setdefault(k, k) != k:
+                    root[k] = root[root[k]]
+                    k = root[k]
+                return k
+
+            for i, j in np.argwhere(np.triu(hit) if alone else hit).tolist():
+                a, b = find(int(p[left[i]])), find(int(p[right[j]]))
+                if a != b:  # links within what this task has joined already say nothing new
+                    root[a] = b
+                    out.append((int(c[left[i]]), int(c[right[j]])))
+        return pa.table([pa.array([min(k) for k in out], pa.int64()), pa.array([max(k) for k in out], pa.int64())], names=["a", "b"])
+
+    return dealt.groupBy("key", "x", "y").applyInArrow(links, "a long, b long").distinct()
+
+
 def united(links: DataFrame) -> DataFrame:
     """(c, p) of a bounded number of links, by one task's union-find."""
 
@@ -258,7 +346,7 @@ def components(links: DataFrame, in_task: int = 2_000_000) -> DataFrame:
     return labels
 
 
-def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 32, rows: int = 4, small: int = 12, margin: float = 0.2, most_rounds: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, bands: int = 32, rows: int = 4, small: int = 12, margin: float = 0.2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n, component) of every row of docs; ids are the smallest long where null."""
     signed = stored(signed_sets(docs, size, bands * rows, id_col, text_col))
     total = signed.count()
@@ -275,15 +363,28 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, bands: in
         rows_ = classes.join(wanted, "c", "left_semi").select("c", F.col("low").alias("id"), *name)
         return sets_of(docs, stored(rows_), size, id_col, text_col)
 
-    links, parts = None, None
-    for turn in range(most_rounds):
-        known = None if parts is None else members.select("c").distinct().join(parts, "c", "left").select("c", F.coalesce("p", "c").alias("p"))
-        pairs = candidates(members, known, turn, small if turn == 0 else 2)
-        found = stored(verified(pairs, full_sets, signatures, bands * rows, percent, margin))
-        if not found.limit(1).count():
+    found = stored(verified(candidates(members, None, 0, small), full_sets, signatures, bands * rows, percent, margin))
+    links, parts = (found, components(found)) if found.limit(1).count() else (None, None)
+    large = stored(members.join(members.groupBy("key").agg(F.count("*").alias("m")).where(F.col("m") > small).select("key"), "key", "left_semi"))
+    turn, before = 0, None
+    while True:
+        known = large.select("c").distinct()
+        known = known.withColumn("p", F.col("c")) if parts is None else known.join(parts, "c", "left").select("c", F.coalesce("p", "c").alias("p"))
+        rest, groups, pairs = left_over(large, known)
+        if not pairs:
+            break
+        last = before is not None and 2 * pairs > before
+        turn, before = turn + 1, pairs
+        if last:
+            more = compared(rest, groups, full_sets, percent)
+        else:
+            more = verified(candidates(rest.select("key", "c", "n"), known, turn, 1), full_sets, signatures, bands * rows, percent, margin)
+        found = stored(more)
+        if found.limit(1).count():
+            links = found if links is None else stored(links.unionByName(found))
+            parts = components(links)
+        if last:
             break
-        links = found if links is None else stored(links.unionByName(found))
-        parts = components(links)
     named = classes.select(*name, "c", "low", "weight")
     if parts is not None:
         named = named.join(parts, "c", "left").withColumn("p", F.coalesce("p", "c"))

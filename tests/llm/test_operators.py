@@ -27,6 +27,49 @@ def test_near_dedup_edges(spark):
     assert near_dedup.near_duplicates(docs(spark).limit(0), size=2).count() == 0
 
 
+def boilerplate(count, seed=5):
+    """Texts of 70 common words and 30 of 90 others (similarity about 0.67); each has a partner that shares 21 of its 30 (0.83)."""
+    rng, rows = np.random.default_rng(seed), []
+    ids = rng.permutation(2 * count).tolist()
+    for k in range(count):
+        own = rng.permutation(90)
+        for at, chosen in enumerate((own[:30], np.r_[own[:21], own[30:39]])):
+            rows.append((ids[2 * k + at], " ".join([f"w{i}" for i in range(70)] + [f"o{i}" for i in chosen]), "x"))
+    return rows
+
+
+def brute_components(rows, size, percent=80):
+    sets = {k: {tuple(w[i : i + size]) for i in range(len(w) - size + 1)} for k, w in ((k, t.split()) for k, t, _ in rows)}
+    part = {k: k for k in sets}
+    for a in sets:
+        for b in sets:
+            if a < b and 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b]):
+                x, y = part[a], part[b]
+                part = {k: min(x, y) if v in (x, y) else v for k, v in part.items()} if x != y else part
+    return part
+
+
+def test_near_dedup_of_one_loosely_similar_bucket_against_brute_force(spark):
+    rows = boilerplate(300)
+    want = brute_components(rows, 1)
+    assert 200 < len(set(want.values())) <= 300
+    assert {r.id: r.component for r in near_dedup.near_duplicates(docs(spark, rows), size=1).collect()} == want
+
+
+def test_near_dedup_blocks_compare_every_pair(spark):
+    rows = boilerplate(50)
+    sets = near_dedup.shingle_sets(docs(spark, rows), 1).select(F.col("id").alias("c"), "n", "shingles").persist()
+    members = sets.select(F.lit(1).cast("long").alias("key"), "c", "n", F.when(F.col("c") < 40, F.lit(0)).otherwise(F.col("c")).cast("long").alias("p"))
+    groups = members.groupBy("key", "p").agg(F.count("*").alias("g"), F.sum("n").alias("s"))
+    links = near_dedup.compared(members, groups, lambda wanted: sets.join(wanted, "c", "left_semi").select("c", "shingles"), 80, most=7)
+    part = {r.c: r.p for r in members.collect()}
+    for r in links.collect():
+        x, y = part[r.a], part[r.b]
+        part = {k: min(x, y) if v in (x, y) else v for k, v in part.items()}
+    want = {k: 0 if v < 40 else v for k, v in brute_components(rows, 1).items()}
+    assert part == want
+
+
 def test_substrings_against_brute_force(spark):
     passage = "the same passage of more than fifty bytes, shared by some"
     rows = [(k, f"{k} own words {k * 7919} {passage} tail {k * 104729}", "x") for k in range(9)] + [(20, passage, "x"), (21, None, "x")]
