@@ -13,6 +13,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from orgspan.text.stem_de import stem
 from orgspan.text.tokens import tokenize
 
 MAX_FORMS = 200_000
@@ -64,6 +65,17 @@ def longest(sentences: DataFrame, forms: DataFrame, form_col: str = "form", plan
     return grouped.select("doc_id", "sent_no", F.inline(greedy(F.col("found"))))
 
 
+def longest_stemmed(sentences: DataFrame, forms: DataFrame, form_col: str = "form") -> DataFrame:
+    """longest over windows that spell a form and over windows whose stems spell the stems of a form's tokens.
+
+    forms hold the names as they are written; sentences have the column stems beside tokens.
+    """
+    stems = tokenised(forms, form_col).select(F.array_join(F.transform("form_tokens", stem), " ").alias("form")).distinct()
+    both = candidates(sentences, forms, form_col).unionByName(candidates(sentences.select("doc_id", "sent_no", F.col("stems").alias("tokens")), stems)).distinct()
+    grouped = both.groupBy("doc_id", "sent_no").agg(F.collect_list(F.struct("start", "len")).alias("found"))  # one sentence's windows
+    return grouped.select("doc_id", "sent_no", F.inline(greedy(F.col("found"))))
+
+
 def _walk(sentences: DataFrame, forms: list[list[str]]) -> DataFrame:
     held = sentences.sparkSession.sparkContext.broadcast(forms)
 

@@ -10,8 +10,8 @@ from orgspan.evaluation import score
 from orgspan.fixtures import gold, tables as fixture
 from orgspan.match import scan
 from orgspan.names import aliases, dictionary
-from orgspan.queries.reference import _SENT, _SHAPE, _TOK, docs
-from orgspan.text import tokens
+from orgspan.queries.reference import _SENT, _SHAPE, _TOK, GRID, docs, grid_mentions
+from orgspan.text import stem_de, tokens
 
 
 def _counts(make):
@@ -54,21 +54,15 @@ def crf_grid(spark: SparkSession, sf_dir: str, jobs: tuple[tuple[str, str], ...]
     named = fixture.lists(spark, sf_dir)
     everything = dictionary.union_dictionary(named).select("source", "name_id", "official")
     forms = aliases.expand(named.unionByName(everything)).persist()
+    stemmed = sents.withColumn("stems", F.transform("tokens", stem_de.stem)).persist()
     out = None
     for source, variant in jobs:
-        if source == "GOLD":
-            held = truth.select(F.col("surface").alias("form")).distinct()
-        else:
-            held = aliases.variant(forms.where((F.col("source") == source) & ~F.col("stemmed")), variant)
-        marked = scan.marks(sents, scan.longest(sents, held))
+        marked = scan.marks(sents, grid_mentions(stemmed, forms, truth, source, variant))
         rows = _scored(systems.cross_validated(marked, fold, spec=features.WITH_LIST), truth, fold, source, variant)
         out = rows if out is None else out.unionByName(rows)
     return out
 
 
-LISTS = ("GAZ", "LEI", "LEI_DE", "ENC", "DIR", "ALL")
-
-
 def w_crf_list(spark, sf_dir):
     return crf_grid(spark, sf_dir, (("ENC", "alias"),))
 
@@ -78,7 +72,7 @@ def w_crf_gold(spark, sf_dir):
 
 
 def w_crf_grid(spark, sf_dir):
-    return crf_grid(spark, sf_dir, (*((s, v) for s in LISTS for v in ("base", "alias")), ("GOLD", "base")))
+    return crf_grid(spark, sf_dir, GRID)
 
 
 def w_extract_all(spark, sf_dir):

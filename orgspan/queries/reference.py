@@ -10,7 +10,7 @@ from orgspan.fixtures import gold, tables as fixture
 from orgspan.match import scan
 from orgspan.names import aliases, dictionary
 from orgspan.similarity import overlap
-from orgspan.text import tokens
+from orgspan.text import stem_de, tokens
 
 _TOK = tokens.STYLES["word_punct"]
 _END = tokens.SENTENCE_END
@@ -132,20 +132,31 @@ def q_folds(spark, sf_dir):
     return score.folds(gold.mentions(gold.planted(spark, sf_dir)))
 
 
+#: Every list with its official names, its aliases and its aliases with stems; the list of the true mentions as it is and with stems.
+GRID = (*((s, v) for s in ("GAZ", "LEI", "LEI_DE", "ENC", "DIR", "ALL") for v in ("base", "alias", "alias_stem")), ("GOLD", "base"), ("GOLD", "stem"))
+
+
+def grid_mentions(sents: DataFrame, forms: DataFrame, truth: DataFrame, source: str, variant: str) -> DataFrame:
+    """Mentions by the list of one row of the grid; rows with stems also match the stems of the text. sents has the column stems."""
+    if source == "GOLD":
+        held = truth.select(F.col("surface").alias("form")).distinct()
+    else:
+        held = aliases.variant(forms.where((F.col("source") == source) & ~F.col("stemmed")), variant)
+    return (scan.longest_stemmed if variant in ("alias_stem", "stem") else scan.longest)(sents, held)
+
+
 def list_only_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every list and variant as a recogniser of its own, scored by exact span over ten folds."""
     planted = gold.planted(spark, sf_dir).persist()
     truth = gold.mentions(planted).persist()
     fold = score.folds(truth).persist()
-    sents = planted.select("doc_id", "sent_no", "tokens").join(fold.select("doc_id"), "doc_id", "left_semi").persist()
+    sents = planted.select("doc_id", "sent_no", "tokens").join(fold.select("doc_id"), "doc_id", "left_semi").withColumn("stems", F.transform("tokens", stem_de.stem)).persist()
     named = fixture.lists(spark, sf_dir)
     everything = dictionary.union_dictionary(named).select("source", "name_id", "official")
     forms = aliases.expand(named.unionByName(everything)).persist()
-    perfect = truth.select(F.col("surface").alias("form")).distinct()
     out = None
-    jobs = [(s, v, aliases.variant(forms.where((F.col("source") == s) & ~F.col("stemmed")), v)) for s in ("GAZ", "LEI", "LEI_DE", "ENC", "DIR", "ALL") for v in ("base", "alias")]
-    for source, name, held in [*jobs, ("GOLD", "base", perfect)]:
-        counts = score.confusion(scan.longest(sents, held), truth, ["fold"], fold)
+    for source, name in GRID:
+        counts = score.confusion(grid_mentions(sents, forms, truth, source, name), truth, ["fold"], fold)
         rows = score.macro(score.prf(counts), []).select(F.lit(source).alias("list"), F.lit(name).alias("variant"), "p", "r", "f1")
         out = rows if out is None else out.unionByName(rows)
     return out

@@ -44,6 +44,18 @@ def test_greedy_plans_agree(spark):
         assert sorted(map(tuple, scan.longest(sents, forms, plan=plan).collect())) == [(1, 0, 1, 3), (1, 0, 5, 2)]
 
 
+def test_grid_has_every_row_and_stems_match_inflected_text(spark):
+    from orgspan.queries import recogniser, reference
+
+    assert len(set(reference.GRID)) == 20 and recogniser.GRID is reference.GRID
+    text = "die Deutschen Bank und die Deutsche Bank".split()
+    sents = spark.createDataFrame([(1, 0, text)], "doc_id long, sent_no int, tokens array<string>").withColumn("stems", F.transform("tokens", stem_de.stem))
+    names = spark.createDataFrame([("ENC", 1, "Deutsche Bank AG"), ("ENC", 2, "Deutsche Bank")], "source string, name_id int, official string")
+    forms, truth = aliases.expand(names), spark.createDataFrame([("Deutsche Bank",)], "surface string")
+    found = {(s, v): sorted(r.start for r in reference.grid_mentions(sents, forms, truth, s, v).collect()) for s, v in (("ENC", "alias"), ("ENC", "alias_stem"), ("GOLD", "base"), ("GOLD", "stem"))}
+    assert found == {("ENC", "alias"): [5], ("ENC", "alias_stem"): [1, 5], ("GOLD", "base"): [5], ("GOLD", "stem"): [1, 5]}
+
+
 def test_fuzzy_plans_agree(spark):
     names = spark.createDataFrame([(x,) for x in ("Nordbank Leasing", "Nordbank Leasings", "Ab", "Sonne", "Nordbank")], "official string")
     found = [sorted(map(tuple, overlap.fuzzy_pairs(names, plan=p).collect())) for p in ("prefix", "gram", "cross")]
