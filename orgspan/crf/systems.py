@@ -62,11 +62,28 @@ def cross_validated(sentences: DataFrame, folds: DataFrame, k: int = 10, spec: F
     return dealt.groupBy("test").applyInArrow(run, PREDICTED)
 
 
+def sample(sentences: DataFrame, most: int) -> DataFrame:
+    """All sentences where they are at most `most`; else those of whole documents drawn by hash, the least hashes first, at most `most` in all."""
+    total = sentences.count()
+    if total <= most:
+        return sentences
+    sizes = sentences.groupBy("doc_id").agg(F.count("*").alias("n")).withColumn("h", F.xxhash64("doc_id", F.lit(11)))
+    # a document has a sentence at least, so no more than `most` of them can be drawn
+    drawn, left = [], most
+    for r in sizes.orderBy("h", "doc_id").limit(most).toLocalIterator():
+        if r.n > left:
+            break
+        drawn.append((r.doc_id,))
+        left -= r.n
+    if not drawn:  # the first document alone is over the bound
+        first = sizes.orderBy("h", "doc_id").limit(1)
+        return sentences.join(F.broadcast(first.select("doc_id")), "doc_id", "left_semi").orderBy("sent_no").limit(most)
+    return sentences.join(F.broadcast(sentences.sparkSession.createDataFrame(drawn, "doc_id long")), "doc_id", "left_semi")
+
+
 def train(sentences: DataFrame, spec: FeatureSpec = BASE, bits: int = 18, l2: float = 1.0, most: int = 60, max_sentences: int = 200_000) -> tuple[np.ndarray, np.ndarray]:
-    """The model of one annotated sample of at most max_sentences sentences; more is an error."""
-    rows = hashed(build(sentences, spec), bits).select("doc_id", "sent_no", "ids", "labels").limit(max_sentences + 1).collect()
-    if len(rows) > max_sentences:
-        raise ValueError(f"more than {max_sentences} annotated sentences")
+    """The model of one annotated sample; of more than max_sentences sentences, documents are drawn by hash."""
+    rows = hashed(build(sample(sentences, max_sentences), spec), bits).select("doc_id", "sent_no", "ids", "labels").collect()
     rows.sort(key=lambda r: (r.doc_id, r.sent_no))
     return core.fit(core.Batch([r.ids for r in rows], [r.labels for r in rows]), 1 << bits, l2, most)
 

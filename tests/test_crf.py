@@ -60,3 +60,15 @@ def test_features_of_a_short_sentence(spark):
 def test_spans(spark):
     rows = spark.createDataFrame([([0, 1, 1, 0, 1],), ([],), ([0],)], "labels array<int>").select(systems.spans(F.col("labels")).alias("s")).collect()
     assert [[tuple(x) for x in r.s] for r in rows] == [[(1, 2), (4, 1)], [], []]
+
+
+def test_training_beyond_the_bound_draws_documents(spark):
+    rows = [(d, k, ["Firma", "Nord", str(d)], [0, 1, 0]) for d in range(20) for k in range(1 + d % 3)]
+    sents = spark.createDataFrame(rows, "doc_id long, sent_no int, tokens array<string>, labels array<int>")
+    drawn = systems.sample(sents, 15).collect()
+    whole = {d: 1 + d % 3 for d in range(20)}
+    assert 10 < len(drawn) <= 15 and all(sum(r.doc_id == d for r in drawn) == whole[d] for d in {r.doc_id for r in drawn})
+    assert systems.sample(sents, 1).count() == 1 and systems.sample(sents, 1000).count() == len(rows)
+    model = systems.train(sents, bits=10, most=5, max_sentences=15)
+    found = systems.extract(sents, model, bits=10).select("doc_id").distinct().count()
+    assert found == 20
