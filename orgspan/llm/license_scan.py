@@ -9,6 +9,12 @@ template's words that the block holds. A phrase is a template whose blocks are a
 consecutive words, with threshold 1: places of its rarest word are its prefix, and the words around
 confirm, in order. Runs may cross lines.
 
+With `windows`, runs of words across lines are blocks too, as long as a template of n words may be with
+so many others between that it still makes up the threshold's share: ceil(n / threshold). Of every
+document the most of a template's words that one such run holds is found by one pass over the
+places of its words. SQL compares the scan of lines (op4_license_scan), whose results are its contract;
+op4_license_windows is the scan of lines and windows.
+
 The templates are a parameter of bounded size and are all that is broadcast, beside the counts of
 their words. Documents are neither shuffled nor exploded.
 
@@ -40,6 +46,8 @@ TEMPLATES = {
     "creative commons attribution noncommercial license": "cc-by-nc",
     "all rights reserved": "proprietary",
 }
+#: The templates of the scan over windows: those above, and the short form of the GPL notice.
+NOTICES = {**TEMPLATES, "licensed under the gnu general public license": "gpl"}
 FOUND = "struct<words: bigint, places: bigint, first: bigint, last: bigint, base: string, labels: string, score: double>"
 
 
@@ -63,7 +71,7 @@ def word_counts(docs: DataFrame, words: set[bytes], text_col: str) -> dict[bytes
 
 
 class Joiner:
-    def __init__(self, phrases: dict[str, str], templates: dict[str, str], counts: dict[bytes, int], percent: int):
+    def __init__(self, phrases: dict[str, str], templates: dict[str, str], counts: dict[bytes, int], percent: int, windows: bool = False):
         split = lambda s: s.lower().encode().translate(WORD_BYTES).split()
         rank = lambda w: (counts.get(w, 0), w)
         self.rank, self.phrases, self.prefixes, self.percent = rank, defaultdict(list), defaultdict(list), percent
@@ -71,11 +79,17 @@ class Joiner:
             words = split(text)
             pivot = min(range(len(words)), key=lambda k: rank(words[k]))
             self.phrases[words[pivot]].append((words, pivot, label))
+        self.windows: list[tuple[int, int, int, str]] = []  # distinct words, words asked for, length of a run, label
+        self.templates_of: dict[bytes, list[int]] = defaultdict(list)
         self.vocabulary: set[bytes] = set()
         for text, label in templates.items():
             ordered = sorted(set(split(text)), key=rank)
             self.vocabulary |= set(ordered)
             need = -(-percent * len(ordered) // 100)
+            if windows:
+                for word in ordered:
+                    self.templates_of[word].append(len(self.windows))
+                self.windows.append((len(ordered), need, -(-100 * len(split(text)) // percent), label))
             for at, word in enumerate(ordered[: len(ordered) - need + 1]):
                 self.prefixes[word].append((at, ordered, need, label))
 
@@ -99,6 +113,28 @@ class Joiner:
                 if both >= need:
                     yield label, both / len(template)
 
+    def runs(self, words: list[bytes]) -> Iterator[tuple[str, float]]:
+        """(label, containment) of every template of which some run of words holds enough, by its best run."""
+        places: dict[int, list[int]] = defaultdict(list)
+        for at, word in enumerate(words):
+            for k in self.templates_of.get(word, ()):
+                places[k].append(at)
+        for k, where in places.items():
+            size, need, width, label = self.windows[k]
+            held: Counter = Counter()
+            best = first = 0
+            for at in where if len(where) >= need else ():
+                held[words[at]] += 1
+                while where[first] <= at - width:
+                    gone = words[where[first]]
+                    held[gone] -= 1
+                    if not held[gone]:
+                        del held[gone]
+                    first += 1
+                best = max(best, len(held))
+            if best >= need:
+                yield label, best / size
+
     def __call__(self, body: bytes) -> tuple:
         lines = lines_of_words(body)
         words = [w for line in lines for w in line]
@@ -114,17 +150,20 @@ class Joiner:
             for label, share in self.blocks(line):
                 labels.add(label)
                 score = max(score, share)
+        for label, share in self.runs(words) if self.windows else ():
+            labels.add(label)
+            score = max(score, share)
         return len(words), len(places), min(places, default=None), max(places, default=None), ",".join(sorted(base)), ",".join(sorted(base | labels)), score
 
 
-def with_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, percent: int = 80, text_col: str = "text", out: str = "_license") -> DataFrame:
+def with_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, percent: int = 80, text_col: str = "text", out: str = "_license", windows: bool = False) -> DataFrame:
     """docs with a column `out`: words, phrase places, first and last place, base labels, all labels, score."""
     vocabulary = {w for text in [*phrases, *templates] for w in text.lower().encode().translate(WORD_BYTES).split()}
     counts = word_counts(docs, vocabulary, text_col)
     kind = pa.struct([("words", pa.int64()), ("places", pa.int64()), ("first", pa.int64()), ("last", pa.int64()), ("base", pa.string()), ("labels", pa.string()), ("score", pa.float64())])
 
     def scan(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        join = Joiner(phrases, templates, counts, percent)
+        join = Joiner(phrases, templates, counts, percent, windows)
         for bodies in batches:
             rows = [join(b) for b in bodies.to_pylist()]
             yield pa.StructArray.from_arrays([pa.array([r[k] for r in rows], f.type) for k, f in enumerate(kind)], fields=list(kind))
@@ -132,12 +171,19 @@ def with_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates:
     return docs.withColumn(out, F.arrow_udf(scan, FOUND).asNondeterministic()(body_of(text_col)))
 
 
-def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = with_licenses(read(spark, sf_dir, "documents").select("doc_id", "text"))
+def _columns(found: DataFrame) -> DataFrame:
     names = {"words": "n_words", "places": "n_base", "first": "first_word", "last": "last_word", "base": "base_labels", "labels": "labels", "score": "score"}
     return found.select("doc_id", *[F.col(f"_license.{a}").alias(b) for a, b in names.items()])
 
 
+def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _columns(with_licenses(read(spark, sf_dir, "documents").select("doc_id", "text")))
+
+
+def query_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _columns(with_licenses(read(spark, sf_dir, "documents").select("doc_id", "text"), templates=NOTICES, windows=True))
+
+
 def _values(pairs: dict[str, str]) -> str:
     return ", ".join(f"('{text}', '{label}')" for text, label in pairs.items())
 

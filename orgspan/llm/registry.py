@@ -12,7 +12,7 @@ MODULES = [line_dedup, decontaminate, near_dedup, license_scan, bpe, toxicity, s
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {m.NAME: m.query for m in MODULES}
+    return {m.NAME: m.query for m in MODULES} | {"op4_license_windows": license_scan.query_windows}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -103,6 +103,27 @@ def test_license_edges(spark):
     assert (found[7].places, found[7].first, found[7].last, found[7].base) == (2, 0, 4, "mit")
 
 
+def test_license_over_wrapped_lines_and_short_form(spark):
+    bsd = "Redistribution and use in source and binary forms, with or\nwithout modification, are permitted"
+    gpl = "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU General\nPublic License"
+    rows = [(1, bsd, "x"), (2, gpl, "x"), (3, "This work is licensed under the GNU General Public License, version 3.", "x"), (4, "licensed " + "far apart " * 9 + "under the gnu general public", "x"), (5, None, "x")]
+    found = {r.doc_id: (r._license.labels, r._license.score) for r in license_scan.with_licenses(docs(spark, rows), templates=license_scan.NOTICES, windows=True).collect()}
+    assert [found[k][0] for k in (1, 2, 3, 5)] == ["bsd", "gpl", "gpl", ""] and found[3][1] == 1.0
+    assert {r.doc_id: r._license.labels for r in license_scan.with_licenses(docs(spark, rows)).collect()}[3] == ""
+    split = lambda t: t.lower().encode().translate(license_scan.WORD_BYTES).split()
+    join = license_scan.Joiner({}, license_scan.NOTICES, {}, 80, windows=True)
+    rng, words = np.random.default_rng(2), sorted({w for t in license_scan.NOTICES for w in split(t)})
+    for _ in range(60):
+        text = [words[k] for k in rng.integers(0, len(words), 60)] + split(list(license_scan.NOTICES)[int(rng.integers(0, 9))])
+        want: dict[tuple[str, int], float] = {}
+        for k, (t, label) in enumerate(license_scan.NOTICES.items()):
+            own, width = set(split(t)), -(-100 * len(split(t)) // 80)
+            share = max(len(own & set(text[p : p + width])) for p in range(len(text))) / len(own)
+            if 100 * share >= 80 - 1e-9:
+                want[label, k] = share
+        assert sorted(join.runs(text)) == sorted((label, share) for (label, _), share in want.items())
+
+
 def test_language_without_letters_or_training(spark):
     trees = language.learn(docs(spark).limit(0).withColumn("lang", F.lit("en")))
     assert {r._language.lang for r in language.with_language(docs(spark), trees).collect()} == {"und"}
