@@ -92,6 +92,16 @@ def q_benchmark_scan_join(spark, sf_dir):
     return scan.longest(tokens.sentences(docs(spark, sf_dir)), _bench_sentences(spark, sf_dir), plan="join")
 
 
+def _all_bench_sentences(spark, sf_dir):
+    items = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
+    return tokens.sentences(items, "item_id").select(F.array_join("tokens", " ").alias("form")).distinct()
+
+
+def q_benchmark_scan_full(spark, sf_dir):
+    """q_benchmark_scan for sentences of every length; that query's SQL bounds it to 2 to 25 tokens."""
+    return scan.longest(tokens.sentences(docs(spark, sf_dir)), _all_bench_sentences(spark, sf_dir))
+
+
 def q_scan_candidates(spark, sf_dir):
     return scan.candidates(tokens.sentences(docs(spark, sf_dir)), _bench_sentences(spark, sf_dir))
 
@@ -222,6 +232,7 @@ ALL = {
     "q_scan_candidates": (q_scan_candidates, f"with {_CANDS} select doc_id, sent_no, start, len from cands"),
     "q_benchmark_scan": (q_benchmark_scan, f"with recursive {_CANDS}, {_WALK} select doc_id, sent_no, start, len from walk"),
     "q_benchmark_scan_join": (q_benchmark_scan_join, f"with recursive {_CANDS}, {_WALK} select doc_id, sent_no, start, len from walk"),
+    "q_benchmark_scan_full": (q_benchmark_scan_full, None),
     "q_overlap_exact": (q_overlap_exact, f"with {_L}, {_SIZES}, m as (select a.source as x, b.source as y, count(*) as matched from sn a join sn b using (official) group by 1, 2) {_RATIO}"),
     "q_overlap_fuzzy": (q_overlap_fuzzy, f"with {_L}, {_SIZES}, {_GRAMS}, near as (select a, b from cos where 10000 * shared * shared >= 6400 * na * nb), sym as (select a, b from near union all select b, a from near union all select name, name from names), m as (select p.source as x, q.source as y, count(distinct a) as matched from sym join sn p on p.official = a join sn q on q.official = b group by 1, 2) {_RATIO}"),
     "q_fuzzy_pairs": (_pairs("prefix"), _PAIR_SQL),

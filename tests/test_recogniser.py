@@ -44,6 +44,17 @@ def test_greedy_plans_agree(spark):
         assert sorted(map(tuple, scan.longest(sents, forms, plan=plan).collect())) == [(1, 0, 1, 3), (1, 0, 5, 2)]
 
 
+def test_benchmark_scan_of_every_length(spark, tmp_path):
+    from orgspan.queries import reference
+
+    long = " ".join(f"Wort{k}" for k in range(30))
+    spark.createDataFrame([(1, f"{long}. Nord"), (2, "ein Satz")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame([(7, f"davor {long} danach. Hier Nord und ein Satz")], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    found = sorted((r.start, r.len) for r in reference.q_benchmark_scan_full(spark, str(tmp_path)).collect())
+    assert [n for _, n in found if n >= 30] and {n for _, n in found} >= {1, 2}
+    assert {r.len for r in reference.q_benchmark_scan(spark, str(tmp_path)).collect()} == {2}
+
+
 def test_grid_has_every_row_and_stems_match_inflected_text(spark):
     from orgspan.queries import recogniser, reference
 
