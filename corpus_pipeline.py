@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from orgspan.llm import bpe, decontaminate, line_dedup, near_dedup, toxicity
-from orgspan.llm.common import read, stored
+from orgspan.llm.common import free_name, read, stored
 
 
 def civil(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -16,8 +16,8 @@ def civil(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def fresh_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without the lines that at least three of them share; the largest id keeps them."""
-    kept = line_dedup.dedup_lines(docs)
-    return kept.select(*docs.columns)
+    lines, dropped = free_name(docs, "_lines"), free_name(docs, "_dropped")
+    return line_dedup.dedup_lines(docs, lines_out=lines, dropped_out=dropped).drop(lines, dropped)
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -4,12 +4,14 @@ Conventions of every operator here
 * A document is a row; a null text counts as an empty text unless an operator says otherwise.
 * A null id behaves as the smallest long, so that it sorts before every other id.
 * Only the columns an operator needs are read, under names of its own, so further columns of the
-  input, whatever they are called, neither disturb it nor get lost where rows are passed on.
+  input, whatever they are called, neither disturb it nor get lost where rows are passed on: the
+  caller's row then travels as one struct. An `out` column replaces a column of the same name.
 * Texts travel to Python as bytes, so malformed UTF-8 cannot fail a task.
 """
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -50,14 +52,47 @@ def ids_and_bodies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     return docs.select(id_of(id_col).alias("id"), body_of(text_col).alias("body"))
 
 
+def packed(docs: DataFrame) -> Column:
+    """The caller's whole row as one struct, whatever its columns are called."""
+    return F.struct(*[F.col(quoted(c)) for c in docs.columns])
+
+
+def unpacked(docs: DataFrame, row: str, **instead: Column) -> list[Column]:
+    """The columns of docs out of the struct `row`, some replaced."""
+    return [(instead[c] if c in instead else F.col(f"{row}.{quoted(c)}")).alias(c) for c in docs.columns]
+
+
+def quoted(name: str) -> str:
+    return "`" + name.replace("`", "``") + "`"
+
+
+def free_name(docs: DataFrame, name: str) -> str:
+    """The name, with as many marks as it takes to differ from all columns of docs."""
+    taken = {c.lower() for c in docs.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def scratch(spark: SparkSession) -> str:
-    """The shared folder of the cluster; a folder of this machine only where none is set, as in tests."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named is None and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="orgspan-"))
-    if spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        return spark.sparkContext._jsc.sc().getCheckpointDir().get()
-    return named
+    """The cluster's shared folder (spark.checkpoint.dir); a folder of this machine only in local mode, where driver and executors are one."""
+    context = spark.sparkContext
+    if not context._jsc.sc().getCheckpointDir().isDefined():
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not re.fullmatch(r"local(\[.*\])?", context.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        if named is None:
+            named = tempfile.mkdtemp(prefix="orgspan-")
+        context.setCheckpointDir(named)
+    return context._jsc.sc().getCheckpointDir().get()
+
+
+def _fresh_path(spark: SparkSession) -> str:
+    """A new path in the shared folder; what is written there goes when the driver ends."""
+    text = f"{scratch(spark)}/orgspan-{uuid.uuid4().hex}"
+    path = spark._jvm.org.apache.hadoop.fs.Path(text)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(path)
+    return text
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -68,11 +103,24 @@ def cut(df: DataFrame) -> DataFrame:
 
 def stored(df: DataFrame, codec: str = "zstd") -> DataFrame:
     """The same rows as a compressed table in the shared folder."""
-    path = f"{scratch(df.sparkSession)}/orgspan-{uuid.uuid4().hex}"
+    path = _fresh_path(df.sparkSession)
     df.write.option("compression", codec).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def bucketed(df: DataFrame, column: str, codec: str = "zstd") -> DataFrame:
+    """The same rows as a table of the shared folder in buckets by `column`: groups and cogroups by it need no shuffle.
+
+    Each task writes its own rows where they are; the catalog holds the table's name only while it is written.
+    """
+    spark = df.sparkSession
+    name, path = f"orgspan_{uuid.uuid4().hex}", _fresh_path(spark)
+    df.write.format("parquet").option("compression", codec).option("path", path).bucketBy(min(shuffle_partitions(spark), 100_000), column).saveAsTable(name)
+    rows = spark.table(name)
+    spark.sql(f"drop table {name}")  # the files stay: the table is external
+    return rows
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

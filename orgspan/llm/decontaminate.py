@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orgspan.llm.common import WORD_BYTES, body_of, read
+from orgspan.llm.common import WORD_BYTES, body_of, free_name, read
 
 HITS = "struct<words: bigint, hit: bigint, spans: array<int>, items: array<string>>"
 
@@ -135,7 +135,8 @@ def is_contaminated(hits: str = "_hits", share: int = 20):
 
 def clean(docs: DataFrame, benchmark: DataFrame, window: int = 13, share: int = 20, text_col: str = "text") -> DataFrame:
     """The rows of docs that are not contaminated, as they are."""
-    return with_hits(docs, benchmark, window, text_col=text_col).where(~is_contaminated(share=share)).select(*docs.columns)
+    out = free_name(docs, "_hits")
+    return with_hits(docs, benchmark, window, text_col=text_col, out=out).where(~is_contaminated(out, share)).drop(out)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

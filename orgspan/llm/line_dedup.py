@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orgspan.llm.common import BLANKS, LOWER_BYTES, arrow_schema, body_of, cut, id_back, id_of, ints, read, shuffle_partitions
+from orgspan.llm.common import BLANKS, LOWER_BYTES, arrow_schema, body_of, cut, id_of, ints, packed, quoted, read, shuffle_partitions, unpacked
 
 KEYS = "h1 long, h2 long, id long, version long, pos int, n int"
 EDGES = "part int, runs int, f1 long, f2 long, f_docs int, f_first long, f_last long, l1 long, l2 long, l_docs int, l_first long, l_last long"
@@ -195,28 +195,33 @@ def keep_bitmaps(docs: DataFrame, min_chars: int = 20, min_docs: int = 3, id_col
     return dropped.mapInArrow(squeeze, "id long, version long, keep binary")
 
 
-def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3, id_col: str = "doc_id", text_col: str = "text", lines_out: str = "_lines", dropped_out: str = "_dropped") -> DataFrame:
     """docs with the text replaced by its kept lines, and _lines (before) and _dropped; a null text that is whole stays null."""
     bitmaps = keep_bitmaps(docs, min_chars, min_docs, id_col, text_col)
-    body = body_of(text_col)
-    joined = docs.withColumns({"_id": id_of(id_col), "_version": F.xxhash64(body)}).join(bitmaps.select(F.col("id").alias("_id"), F.col("version").alias("_version"), F.col("keep").alias("_keep")), ["_id", "_version"], "left")
-
-    @F.pandas_udf("text binary, dropped long")
-    def kept(bodies, bits):
-        import pandas as pd
+    whole = docs.select(packed(docs).alias("row"), id_of(id_col).alias("id"), F.xxhash64(body_of(text_col)).alias("version"))
+    joined = whole.join(bitmaps, ["id", "version"], "left")
+    kind = pa.struct([("text", pa.binary()), ("dropped", pa.int64())])
 
+    @F.arrow_udf("struct<text: binary, dropped: bigint>")
+    def kept(bodies: pa.Array, bits: pa.Array) -> pa.Array:
         out = []
-        for text, keep in zip(bodies, bits, strict=True):
+        for text, keep in zip(bodies.to_pylist(), bits.to_pylist(), strict=True):
+            if keep is None:
+                out.append((None, 0))
+                continue
             lines = text.split(b"\n")
             left = np.unpackbits(np.frombuffer(zlib.decompress(keep), np.uint8))[: len(lines)]
             out.append((b"\n".join(line for line, k in zip(lines, left, strict=True) if k), len(lines) - int(left.sum())))
-        return pd.DataFrame(out, columns=["text", "dropped"])
-
-    lines = (F.size(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n", -1))).cast("long")
-    touched = joined.where("_keep is not null").withColumn("_out", kept(body, F.col("_keep")))
-    touched = touched.select(*[F.col("_out.text").cast("string").alias(c) if c == text_col else F.col(c) for c in docs.columns], lines.alias("_lines"), F.col("_out.dropped").alias("_dropped"))
-    whole = joined.where("_keep is null").select(*docs.columns, lines.alias("_lines"), F.lit(0).cast("long").alias("_dropped"))
-    return touched.unionByName(whole)
+        return pa.StructArray.from_arrays([pa.array([r[k] for r in out], f.type) for k, f in enumerate(kind)], fields=list(kind))
+
+    text = F.col(f"row.{quoted(text_col)}")
+    # only texts that lose lines travel to Python
+    judged = joined.select("row", "keep", kept(F.when(F.col("keep").isNotNull(), F.coalesce(text.cast("binary"), F.lit(bytearray()))), F.col("keep")).alias("kept"))
+    left = F.when(F.col("keep").isNull(), text).otherwise(F.col("kept.text").cast("string"))
+    lines = F.size(F.split(F.coalesce(text, F.lit("")), "\n", -1)).cast("long")
+    extra = {lines_out: lines, dropped_out: F.col("kept.dropped")}
+    columns = unpacked(docs, "row", **{text_col: left})
+    return judged.select(*[c for c, name in zip(columns, docs.columns, strict=True) if name not in extra], *[c.alias(name) for name, c in extra.items()])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -37,7 +37,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from orgspan.llm.common import LOWER_BYTES, arrow_schema, id_back, ids_and_bodies, read, stored
+from orgspan.llm.common import LOWER_BYTES, arrow_schema, id_back, id_of, ids_and_bodies, packed, read, stored, unpacked
 
 SETS = "id long, s1 long, s2 long, n long, shingles binary"
 SIGNED = "id long, s1 long, s2 long, n long, registers binary"
@@ -401,7 +401,7 @@ def keep_one(docs: DataFrame, size: int = 5, percent: int = 80, id_col: str = "d
     """The rows of docs whose id is their component's, as they are."""
     found = near_duplicates(docs, size, percent, id_col=id_col, text_col=text_col)
     keep = found.where("id = component").select("id").distinct()
-    return docs.withColumn("_id", F.coalesce(F.col(id_col).cast("long"), F.lit(-(2**63)))).join(keep.withColumnRenamed("id", "_id"), "_id", "left_semi").select(*docs.columns)
+    return docs.select(packed(docs).alias("row"), id_of(id_col).alias("id")).join(keep, "id", "left_semi").select(*unpacked(docs, "row"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
