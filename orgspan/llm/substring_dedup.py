@@ -1,289 +1,471 @@
 """Exact substring dedup over documents by prefix-free parsing.
 
-A rolling hash triggers the ends of phrases, so equal passages parse into equal phrases. A phrase
-with the `length - 1` bytes after it determines every string of `length` bytes that starts in it.
-The distinct ones are the dictionary, and what dictionary and parse share is read off sorted runs:
-
-1. Phrases. Rows (128-bit phrase hash, document, place) are dealt out by ranges in that order, so
-   that equal phrases stand together with the smallest document first. A phrase that stands in a
-   smaller document goes with all strings that start in it; only first occurrences, the
-   dictionary, go on. A corpus that repeats itself shrinks here to its distinct phrases.
-2. Anchors. Strings shared by different dictionary phrases (where a copied passage begins or ends)
-   hold equal anchors: least hashes of `gram` bytes in each window, at least one in every string.
-   Anchors that only one document holds are dropped.
-3. Strings. Only strings around shared anchors become rows, in the same order of (hash, document,
-   place), and those that stand in a smaller document go.
-
-All three sort ranges of (key, document, place), so a key of a third of all rows spreads over many
-ranges; a row a range is all that the driver sees. The order within the sort is that of hashes, not
-of bytes: equality is all that is asked of it. Strings of `length` bytes are compared by 128 bits.
+Triggers of a rolling hash cut each document into phrases, so equal passages parse into equal phrases.
+The dictionary holds each distinct phrase once, with the `length - 1` bytes that the parse puts after
+it: such an entry determines every string of `length` bytes that starts in it, so the order of corpus
+suffixes by their first `length` bytes can be read off the entries alone. Strings are removed where a
+smaller document starts the same string:
+
+1. Dictionary. Every chunk of documents sends its distinct entries (128-bit names) with their
+   smallest document to the range of their name, and gets back who is smaller. All strings of an
+   entry that a smaller document holds go at once; only first occurrences stay open. A corpus that
+   repeats itself shrinks here to its distinct entries.
+2. Anchors. Open strings of different entries can be equal where a copied passage begins, ends or
+   was edited. Each has an anchor, the place of its least hash of `gram` bytes, and equal strings have
+   equal anchors. Chunks send the hashes of their anchors and get back which ones other documents
+   hold as well; nothing else can be shared.
+3. Corpus order. Only the open bytes around shared anchors are sent, grouped by anchor. A task puts
+   the suffixes of its pieces into the order of their first `length` bytes, by a suffix array built with
+   prefix doubling over the bytes themselves; runs of equal rank are equal strings, and the smallest
+   document of each run keeps its own.
+
+Documents are written once, in buckets by chunk, and every answer comes back to its chunk's bucket:
+texts are never shuffled. An anchor is in a row at most once a chunk and distinct piece; one that
+over `most_pieces` documents hold is split, each of its strings being grouped by its own hash. Long texts
+are taken in overlapping segments.
 
 Defined results: a null or empty text has no bytes. Rows of equal id are one document: they remove
 nothing from one another. Null ids count as the smallest. Texts shorter than `length` lose nothing.
+An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
+from collections import defaultdict
 from collections.abc import Iterable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+import zstandard
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from orgspan.llm.common import arrow_schema, body_of, cut, id_back, id_of, ids_and_bodies, ints, read, shuffle_partitions
+from orgspan.llm.common import arrow_schema, bucketed, id_back, id_of, packed, quoted, read, shuffle_partitions, stored, unpacked
 from orgspan.llm.near_dedup import mix
 
-PLACED = "k1 long, k2 long, id long, version long, pos int"
-ENDS = "part int, f1 long, f2 long, f_id long, f_last long, one boolean, l1 long, l2 long, l_id long"
-_TABLE = mix(np.arange(1, 513, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)).reshape(2, 256)
-_BASE = (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)
-_BLOCK = 1 << 20
+ASKED = "bucket int, chunk long, blob binary"
+ANSWERED = "chunk long, kind int, bucket int, blob binary"
+PIECES = "key long, chunk long, id long, places binary, piece binary"
+_TABLE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+_BASE = 0xD6E8FEB86659FD93
+_BLOCK = 1 << 20  # places in a block and a segment have 21 bits
+#: Rows of a chunk, by the most bytes of a text: a chunk has about 64 MB at most, or is one text.
+CHUNK_ROWS = {16 << 10: 4096, 256 << 10: 256, 4 << 20: 16}
 
 
+@lru_cache(maxsize=4)
 def _powers(base: int, n: int) -> np.ndarray:
     out = np.full(n, base, np.uint64)
     out[0] = 1
     return np.cumprod(out)
 
 
-def rolling(body: np.ndarray, size: int, kind: int = 0) -> np.ndarray:
+def rolling(body: np.ndarray, size: int) -> np.ndarray:
     """A 64-bit hash of every run of `size` bytes, equal for equal bytes wherever they stand."""
     n = len(body) - size + 1
     if n <= 0:
         return np.empty(0, np.uint64)
+    up, down = _powers(_BASE, _BLOCK + size), _powers(pow(_BASE, -1, 2**64), _BLOCK + size)
     out = []
     for at in range(0, n, _BLOCK):
-        block = _TABLE[kind][body[at : min(at + _BLOCK + size - 1, len(body))]]
-        up, down = _powers(_BASE[kind], len(block)), _powers(pow(_BASE[kind], -1, 2**64), len(block))
-        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(block * up)])
+        block = _TABLE[body[at : min(at + _BLOCK + size - 1, len(body))]]
+        sums = np.empty(len(block) + 1, np.uint64)
+        sums[0] = 0
+        np.cumsum(block * up[: len(block)], out=sums[1:])
         out.append(mix((sums[size:] - sums[:-size]) * down[: len(block) - size + 1]))
-    return np.concatenate(out)
+    return out[0] if len(out) == 1 else np.concatenate(out)
 
 
-def sliding(values: np.ndarray, width: int, best) -> np.ndarray:
-    """best (np.minimum or np.maximum) over every `width` neighbours, by doubling."""
-    done = 1
+def least_places(hashes: np.ndarray, width: int) -> np.ndarray:
+    """Of every `width` neighbours the place of the least (by the bits that places leave free), the leftmost of equal ones, by doubling."""
+    mask = np.uint64((1 << 21) - 1)
+    values, done = (hashes & ~mask) | np.arange(len(hashes), dtype=np.uint64), 1
     while done < width:
         step = min(done, width - done)
-        values = best(values[:-step], values[step:])
+        values = np.minimum(values[:-step], values[step:])
         done += step
-    return values
+    return (values & mask).astype(np.int32)
 
 
-def anchors(body: np.ndarray, gram: int, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """Places and hashes of grams that are least in some string of `length` bytes."""
-    hashes, width = rolling(body, gram), length - gram + 1
-    if len(hashes) < width:
-        return np.empty(0, np.int64), np.empty(0, np.uint64)
-    least = sliding(hashes, width, np.minimum)
-    edge = np.zeros(width - 1, np.uint64)
-    at = np.flatnonzero(sliding(np.concatenate([edge, least, edge]), width, np.maximum) == hashes)
-    return at, hashes[at]
+def edges_of(marks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Begin and end of each run of marks."""
+    padded = np.zeros(len(marks) + 2, np.int8)
+    padded[1:-1] = marks
+    step = np.diff(padded)
+    return np.flatnonzero(step == 1), np.flatnonzero(step == -1)
 
 
 def phrases(body: np.ndarray, gram: int, length: int, every: int) -> tuple[np.ndarray, np.ndarray]:
     """Begins of phrases, and of what comes after each; only phrases in which strings of `length` bytes start."""
-    hits = np.flatnonzero(rolling(body, gram) % np.uint64(every) == 0)
-    starts = np.unique(np.concatenate([np.zeros(1, np.int64), hits]))
-    starts = starts[starts <= len(body) - length]
-    return starts, np.r_[starts[1:], len(body) - length + 1] if len(starts) else starts
-
-
-def in_order(rows: DataFrame) -> DataFrame:
-    """Rows of PLACED in ranges by key, document and place, each range sorted, with the range's number."""
-    order = ["k1", "k2", "id", "version", "pos"]
-    return cut(rows.repartitionByRange(shuffle_partitions(rows.sparkSession), *order).sortWithinPartitions(*order).withColumn("part", F.spark_partition_id()))
-
-
-def range_ends(ordered: DataFrame) -> tuple[dict, dict]:
-    """Of each range: the first document of its first key if that began before, and whether its last key goes on with another document."""
-    schema = arrow_schema(ENDS)
-
-    def emit(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        first = last = part = None
-        single = True
-        for batch in batches:
-            if not batch.num_rows:
+    last = len(body) - length  # begin of the last string, 0 or more
+    hits = np.flatnonzero(rolling(body, gram)[1 : last + 1] < np.uint64(2**64 // every)) + 1
+    cuts = np.empty(len(hits) + 2, np.int64)
+    cuts[0], cuts[1:-1], cuts[-1] = 0, hits, last + 1
+    return cuts[:-1], cuts[1:]
+
+
+def squeeze(*arrays: np.ndarray) -> bytes:
+    """Arrays of one length, compressed byte plane by byte plane, one after the other."""
+    planes = [np.ascontiguousarray(a.view(np.uint8).reshape(-1, a.itemsize).T).tobytes() for a in arrays]
+    return zstandard.ZstdCompressor(level=3).compress(b"".join(planes))
+
+
+def spread(blob: bytes, *kinds) -> list[np.ndarray]:
+    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(blob), np.uint8)
+    sizes = [np.dtype(k).itemsize for k in kinds]
+    n, out, at = len(raw) // sum(sizes), [], 0
+    for kind, size in zip(kinds, sizes, strict=True):
+        out.append(np.ascontiguousarray(raw[at : at + size * n].reshape(size, n).T).view(kind).ravel())
+        at += size * n
+    return out
+
+
+def buckets_of(hashes: np.ndarray, ranges: int) -> np.ndarray:
+    """The range of each hash; ranges are in the order of hashes."""
+    return ((hashes >> np.uint64(32)) * np.uint64(ranges) >> np.uint64(32)).astype(np.int64)
+
+
+def by_bucket(chunk: int, buckets: np.ndarray, *arrays: np.ndarray) -> pa.Table:
+    """Rows of ASKED: arrays cut where the bucket changes."""
+    cuts = np.flatnonzero(np.diff(buckets)) + 1
+    begins, ends = np.r_[0, cuts], np.r_[cuts, len(buckets)]
+    if not len(buckets):
+        begins = ends = np.empty(0, np.int64)
+    blobs = [squeeze(*(a[lo:hi] for a in arrays)) for lo, hi in zip(begins.tolist(), ends.tolist(), strict=True)]
+    columns = buckets[begins] if len(begins) else [], [chunk] * len(blobs), blobs
+    return pa.table([pa.array(c, t) for c, t in zip(columns, arrow_schema(ASKED).types, strict=True)], schema=arrow_schema(ASKED))
+
+
+class Chunk:
+    """One chunk's texts in segments, its distinct dictionary entries, and what is known of them so far."""
+
+    def __init__(self, texts: pa.Table, length: int, gram: int, every: int, ranges: int, segment: int = _BLOCK):
+        self.length, self.gram, self.ranges = length, gram, ranges
+        self.name = texts.column("chunk")[0].as_py()
+        order = np.argsort(texts.column("at").to_numpy())
+        self.ids = texts.column("id").to_numpy()[order]
+        bodies = texts.column("body").to_pylist()
+        #: (text, offset, bytes): strings that start in a segment lie in it whole
+        self.segments = [(k, at, body[at : at + segment + length - 1]) for k, body in enumerate(bodies[j] for j in order.tolist()) for at in range(0, max(0, len(body) - length + 1), segment)]
+        names, owner, starts, stops, parts = [], [], [], [], []
+        for number, (_, _, body) in enumerate(self.segments):
+            a, b = phrases(np.frombuffer(body, np.uint8), 12, length, every)
+            view = memoryview(body)
+            names += [xxhash.xxh3_128_digest(view[i : j + length - 1]) for i, j in zip(a.tolist(), b.tolist(), strict=True)]
+            starts.append(a)
+            stops.append(b)
+            parts.append(np.full(len(a), number))
+        joined = lambda xs: np.concatenate(xs).astype(np.int64) if xs else np.empty(0, np.int64)
+        self.starts, self.stops, self.parts = joined(starts), joined(stops), joined(parts)
+        h = np.frombuffer(b"".join(names), np.uint64).reshape(-1, 2)
+        owner = self.ids[[s[0] for s in self.segments]][self.parts] if len(self.parts) else np.empty(0, np.int64)
+        by = np.lexsort((owner, h[:, 1], h[:, 0]))
+        fresh = np.r_[True, (h[by[1:]] != h[by[:-1]]).any(1)] if len(by) else np.empty(0, bool)
+        self.entry = np.empty(len(by), np.int64)  # of each phrase, its distinct entry
+        self.entry[by] = np.cumsum(fresh) - 1
+        first = by[fresh]
+        self.names, self.least, self.owner = h[first], owner[first].copy(), owner
+
+    def asked(self) -> pa.Table:
+        """The distinct entries by range, with their smallest document."""
+        high = np.ascontiguousarray(self.names[:, 0])
+        return by_bucket(self.name, buckets_of(high, self.ranges), high, np.ascontiguousarray(self.names[:, 1]), self.least)
+
+    def learn(self, answers: pa.Table) -> None:
+        """Takes in what the ranges said: kind 1, smaller documents of entries; kind 2, shared anchors; kind 3, removed runs."""
+        self.shared, self.runs = [], defaultdict(list)
+        first = np.searchsorted(buckets_of(np.ascontiguousarray(self.names[:, 0]), self.ranges), np.arange(self.ranges)) if len(self.names) else None
+        for kind, bucket, blob in zip(*(answers.column(c).to_pylist() for c in ("kind", "bucket", "blob")), strict=True):
+            if kind == 1:
+                at, smaller = spread(blob, np.uint32, np.int64)
+                self.least[first[bucket] + at] = smaller
+            elif kind == 2:
+                self.shared.append(spread(blob, np.uint64, np.uint8))
+            else:
+                for text, at, n in np.frombuffer(blob, np.int64).reshape(-1, 3).tolist():
+                    self.runs[text].append((at, n))
+        self.gone = self.owner > self.least[self.entry] if len(self.entry) else np.empty(0, bool)
+
+    def segment_phrases(self) -> Iterator[tuple[int, int, bytes, slice]]:
+        edges = np.searchsorted(self.parts, np.arange(len(self.segments) + 1))
+        for number, (text, at, body) in enumerate(self.segments):
+            yield text, at, body, slice(edges[number], edges[number + 1])
+
+    def open_strings(self) -> Iterator[tuple[int, int, bytes, np.ndarray, np.ndarray, np.ndarray]]:
+        """Of each segment with open strings: text, offset, bytes, which strings are open, their anchors' places, hashes by place."""
+        for text, at, body, own in self.segment_phrases():
+            open_ = np.ones(len(body) - self.length + 1, bool)
+            for a, b in zip(self.starts[own][self.gone[own]].tolist(), self.stops[own][self.gone[own]].tolist(), strict=True):
+                open_[a:b] = False
+            if open_.any():
+                hashes = rolling(np.frombuffer(body, np.uint8), self.gram)
+                yield text, at, body, open_, least_places(hashes, self.length - self.gram + 1), hashes
+
+    def anchors(self) -> tuple[np.ndarray, np.ndarray]:
+        """Distinct anchor hashes of open strings, sorted, and how many texts hold each."""
+        found, texts = [], []
+        for text, _, _, open_, places, hashes in self.open_strings():
+            chosen = places[open_]
+            fresh = np.empty(len(chosen), bool)
+            fresh[0], fresh[1:] = True, chosen[1:] != chosen[:-1]
+            found.append(hashes[chosen[fresh]])
+            texts.append(np.full(len(found[-1]), text, np.int32))
+        if not found:
+            return np.empty(0, np.uint64), np.empty(0, np.int64)
+        keys, texts = np.concatenate(found), np.concatenate(texts)
+        order = np.argsort(keys, kind="stable")  # texts stay in order
+        keys, texts = keys[order], texts[order]
+        fresh = np.ones(len(keys), bool)
+        fresh[1:] = keys[1:] != keys[:-1]
+        apart = fresh.copy()
+        apart[1:] |= texts[1:] != texts[:-1]
+        at = np.flatnonzero(fresh)
+        return keys[at], np.add.reduceat(apart.astype(np.int64), at)
+
+    def asked_anchors(self) -> pa.Table:
+        keys, counts = self.anchors()
+        return by_bucket(self.name, buckets_of(keys, self.ranges), keys, np.floor(np.log2(np.maximum(counts, 1))).astype(np.uint8))
+
+    def pieces(self) -> pa.Table:
+        """Rows of PIECES: each distinct run of open strings around a shared anchor, with where it stands."""
+        keys, split_too = (np.concatenate([f[k] for f in self.shared]) if self.shared else np.empty(0, t) for k, t in ((0, np.uint64), (1, np.uint8)))
+        order = np.argsort(keys)
+        keys, split_too = keys[order], split_too[order] == 2
+        found: dict[tuple[int, bytes], list[int]] = defaultdict(list)
+        last = self.length - 1
+        for text, at, body, open_, places, hashes in self.open_strings() if len(keys) else ():
+            # runs of strings with one anchor, and which of these anchors are shared
+            fresh = np.empty(len(places), bool)
+            fresh[0], fresh[1:] = True, places[1:] != places[:-1]
+            begins = np.flatnonzero(fresh)
+            names = hashes[places[begins]]
+            where = np.minimum(np.searchsorted(keys, names), len(keys) - 1)
+            shared = keys[where] == names
+            if not shared.any():
                 continue
-            part = int(ints(batch, "part")[0])
-            k1, k2, ids = ints(batch, "k1"), ints(batch, "k2"), ints(batch, "id")
-            if first is None:
-                first, last = [k1[0], k2[0], ids[0], ids[0]], [k1[0], k2[0], ids[0]]
-            here = (k1 == first[0]) & (k2 == first[1])
-            if here.any():
-                first[3] = ids[here][-1]
-            single &= bool(here.all())
-            if (k1[-1], k2[-1]) != (last[0], last[1]):
-                start = int(np.flatnonzero((k1 == k1[-1]) & (k2 == k2[-1]))[0])
-                last = [k1[-1], k2[-1], ids[start]]
-        if first:
-            values = [part, *map(int, first), single, *map(int, last)]
-            yield pa.record_batch([pa.array([v], t) for v, t in zip(values, schema.types, strict=True)], schema=schema)
-
-    ends = sorted(ordered.mapInArrow(emit, ENDS).collect(), key=lambda e: e.part)  # a row a range
-    before, after, run = {}, {}, None
-    for e in ends:
-        if run and run[0] == (e.f1, e.f2):
-            before[e.part] = run[1]
-            run = run if e.one else ((e.l1, e.l2), e.l_id)
-        else:
-            run = ((e.l1, e.l2), e.l_id)
-    run = None
-    for e in reversed(ends):
-        if run and run[0] == (e.l1, e.l2):
-            after[e.part] = run[1]
-            run = run if e.one else ((e.f1, e.f2), e.f_last)
-        else:
-            run = ((e.f1, e.f2), e.f_last)
-    return before, after
-
-
-def repeated(ordered: DataFrame, firsts_too: bool = False) -> DataFrame:
-    """(id, version, pos, k1) of the rows whose key stands in a smaller document; with firsts_too, one row of the smallest as well."""
-    before, after = range_ends(ordered)
-    schema = arrow_schema("id long, version long, pos int, k1 long")
+            ends = np.append(begins[1:], len(places))
+            for a, b, name, each in zip(begins[shared].tolist(), ends[shared].tolist(), names[shared].view(np.int64).tolist(), split_too[where[shared]].tolist(), strict=True):
+                if not open_[a:b].all():
+                    runs = zip(*(x.tolist() for x in edges_of(open_[a:b])), strict=True)
+                else:
+                    runs = ((0, b - a),)
+                for x, y in runs:
+                    if each:
+                        for k in range(a + x, a + y):
+                            string = body[k : k + self.length]
+                            found[xxhash.xxh3_64_intdigest(string) - 2**63, string] += text, at + k
+                    else:
+                        found[name, body[a + x : a + y + last]] += text, at + a + x
+        columns: list[list] = [[], [], [], [], []]
+        ids = self.ids.tolist()
+        for (key, piece), places in found.items():
+            stands = [(ids[text], text, start) for text, start in zip(places[::2], places[1::2], strict=True)]
+            for column, value in zip(columns, (key, self.name, min(stands)[0], np.array(stands, np.int64).tobytes(), piece), strict=True):
+                column.append(value)
+        schema = arrow_schema(PIECES)
+        return pa.table([pa.array(c, t) for c, t in zip(columns, schema.types, strict=True)], schema=schema)
+
+    def stripped(self) -> list[tuple[bytes, int, int, int] | None]:
+        """Of each text, in the order of `at`: bytes that stay, bytes, removed bytes, removed runs; None where it stays whole."""
+        gone = defaultdict(list)
+        for text, at, _, own in self.segment_phrases():
+            for a, b in zip(self.starts[own][self.gone[own]].tolist(), self.stops[own][self.gone[own]].tolist(), strict=True):
+                gone[text].append((at + a, b - a))
+        for text, runs in self.runs.items():
+            gone[text] += runs
+        whole = defaultdict(list)
+        for text, at, body in self.segments:
+            if text in gone:
+                whole[text].append(body if at == 0 else body[self.length - 1 :])
+        out: list = [None] * len(self.ids)
+        for text, runs in gone.items():
+            body = np.frombuffer(b"".join(whole[text]), np.uint8)
+            step = np.zeros(len(body) + 1, np.int32)
+            at = np.array(runs, np.int64)
+            np.add.at(step, at[:, 0], 1)
+            np.add.at(step, at[:, 0] + at[:, 1] + self.length - 1, -1)
+            away = np.cumsum(step[:-1]) > 0
+            out[text] = body[~away].tobytes(), len(body), int(away.sum()), int(np.diff(np.r_[0, away.astype(np.int8)]).clip(0).sum())
+        return out
+
+
+def smaller_documents(rows: pa.Table) -> pa.Table:
+    """Of one range's entries: for each chunk the entries that a smaller document of another chunk holds."""
+    chunks, blobs = rows.column("chunk").to_pylist(), rows.column("blob").to_pylist()
+    parts = [spread(b, np.uint64, np.uint64, np.int64) for b in blobs]
+    n = np.array([len(p[0]) for p in parts])
+    h1, h2, ids = (np.concatenate([p[k] for p in parts]) for k in range(3))
+    order = np.lexsort((ids, h2, h1))
+    fresh = np.r_[True, (h1[order[1:]] != h1[order[:-1]]) | (h2[order[1:]] != h2[order[:-1]])]
+    least = np.empty(len(order), np.int64)
+    least[order] = ids[order[fresh]][np.cumsum(fresh) - 1]
+    out, at = [], 0
+    for chunk, size in zip(chunks, n.tolist(), strict=True):
+        own = slice(at, at + size)
+        where = np.flatnonzero(least[own] < ids[own])
+        if len(where):
+            out.append((chunk, 1, rows.column("bucket")[0].as_py(), squeeze(where.astype(np.uint32), least[own][where])))
+        at += size
+    return _answers(out)
+
+
+def shared_anchors(rows: pa.Table, most_pieces: int) -> pa.Table:
+    """Of one range's anchors: for each chunk which ones several texts hold (1), and which so many that they are split (2)."""
+    chunks = rows.column("chunk").to_pylist()
+    parts = [spread(b, np.uint64, np.uint8) for b in rows.column("blob").to_pylist()]
+    keys, counts = np.concatenate([p[0] for p in parts]), np.exp2(np.concatenate([p[1] for p in parts]).astype(float))
+    order = np.argsort(keys, kind="stable")
+    group = np.cumsum(np.r_[True, keys[order[1:]] != keys[order[:-1]]]) - 1
+    total = np.bincount(group, counts[order])
+    flags = np.empty(len(keys), np.uint8)
+    flags[order] = ((total >= 2).astype(np.uint8) + (total > most_pieces).astype(np.uint8))[group]
+    out, at = [], 0
+    for chunk, part in zip(chunks, parts, strict=True):
+        own = flags[at : at + len(part[0])]
+        if own.any():
+            out.append((chunk, 2, rows.column("bucket")[0].as_py(), squeeze(part[0][own > 0], own[own > 0])))
+        at += len(own)
+    return _answers(out)
+
+
+def _answers(rows: list[tuple]) -> pa.Table:
+    schema = arrow_schema(ANSWERED)
+    return pa.table([pa.array([r[k] for r in rows], t) for k, t in enumerate(schema.types)], schema=schema)
+
+
+def suffix_ranks(text: np.ndarray, length: int) -> np.ndarray:
+    """Ranks of the suffixes in the order of their first `length` bytes (8 or more): equal for equal strings only.
+
+    Prefix doubling, begun at eight bytes; places with fewer than `length` bytes after them are left out.
+    """
+    n = len(text) - 7
+    value = np.zeros(n, np.uint64)
+    for k in range(8):
+        value = (value << np.uint64(8)) | text[k : k + n]
+    rank, done = np.unique(value, return_inverse=True)[1].astype(np.uint64), 8
+    while done < length:
+        step = min(done, length - done)
+        pair = (rank[: len(rank) - step] << np.uint64(32)) | rank[step:]
+        rank, done = np.unique(pair, return_inverse=True)[1].astype(np.uint64), done + step
+    return rank
+
+
+def removed_runs(chunks: list[int], ids: list[int], places: list[bytes], pieces: list[bytes], length: int) -> Iterator[tuple[int, bytes]]:
+    """(chunk, runs): for every place of a piece the runs (text, begin, strings) that a smaller document starts as well."""
+    entries: dict[bytes, int] = {}
+    which = [entries.setdefault(p, len(entries)) for p in pieces]  # pieces that chunks share stand in the suffix array once
+    least = np.full(len(entries), np.iinfo(np.int64).max)
+    np.minimum.at(least, which, ids)
+    sizes = np.array([len(p) for p in entries])
+    ends = np.cumsum(sizes)
+    begins = ends - sizes
+    ranks = suffix_ranks(np.frombuffer(b"".join(entries), np.uint8), length)
+    strings = sizes - length + 1  # of each entry
+    at = np.repeat(begins - np.r_[0, np.cumsum(strings)[:-1]], strings) + np.arange(strings.sum())
+    rank, owner = ranks[at].astype(np.int64), np.repeat(least, strings)
+    first = np.full(len(ranks), np.iinfo(np.int64).max)
+    np.minimum.at(first, rank, owner)
+    smallest, offsets = first[rank], np.r_[0, np.cumsum(strings)]
+    # every place of every piece, string by string
+    stands = np.frombuffer(b"".join(places), np.int64).reshape(-1, 3)
+    row = np.repeat(np.arange(len(pieces)), [len(p) // 24 for p in places])
+    entry = np.array(which)[row]
+    sizes = strings[entry]
+    begins = np.cumsum(sizes) - sizes
+    string = np.arange(sizes.sum()) + np.repeat(offsets[entry] - begins, sizes)
+    away = smallest[string] < np.repeat(stands[:, 0], sizes)
+    opens, closes = away.copy(), away.copy()
+    opens[1:] &= ~away[:-1]
+    closes[:-1] &= ~away[1:]
+    opens[begins] = away[begins]
+    closes[begins + sizes - 1] = away[begins + sizes - 1]
+    first, last = np.flatnonzero(opens), np.flatnonzero(closes)
+    place = np.searchsorted(begins, first, "right") - 1
+    owner, runs = np.array(chunks)[row[place]], np.column_stack([stands[place, 1], stands[place, 2] + first - begins[place], last - first + 1])
+    order = np.argsort(owner, kind="stable")
+    for part in np.split(order, np.flatnonzero(np.diff(owner[order])) + 1) if len(order) else ():
+        yield int(owner[part[0]]), runs[part].tobytes()
+
+
+def ordered_pieces(pieces: DataFrame, length: int, slice_bytes: int) -> DataFrame:
+    """Answers of kind 3: pieces in ranges of their key, a bounded slice of whole keys at a time."""
+    rows = pieces.repartition(shuffle_partitions(pieces.sparkSession), "key").sortWithinPartitions("key")
 
     def emit(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        run, held = None, None  # (key, first document), its first row while no other document has come
-        for batch in batches:
-            n = batch.num_rows
-            if not n:
-                continue
-            k1, k2, ids, versions, pos = (ints(batch, c) for c in ("k1", "k2", "id", "version", "pos"))
-            if run is None and (part := int(ints(batch, "part")[0])) in before:
-                run = ((k1[0], k2[0]), before[part])
-            starts = np.r_[True, (k1[1:] != k1[:-1]) | (k2[1:] != k2[:-1])]
-            at = np.flatnonzero(starts)
-            least = ids[at].copy()
-            goes_on = run is not None and run[0] == (k1[0], k2[0])
-            if goes_on:
-                least[0] = run[1]
-            gone = ids > least[np.cumsum(starts) - 1]
-            pick = gone.copy()
-            if firsts_too:
-                stops = np.r_[at[1:], n] - 1
-                pick[at] |= (ids[at] == least) & (ids[stops] > least)
-                if held is not None:
-                    if goes_on and ids[stops[0]] > least[0]:
-                        yield pa.record_batch([pa.array([int(v)], t) for v, t in zip(held, schema.types, strict=True)], schema=schema)
-                        held = None
-                    elif not goes_on or len(at) > 1:
-                        held = None
-                if ids[-1] == least[-1] and not (goes_on and len(at) == 1):
-                    held = (ids[at[-1]], versions[at[-1]], pos[at[-1]], k1[at[-1]])
-                elif ids[-1] > least[-1]:
-                    held = None
-            run = ((k1[-1], k2[-1]), least[-1])
-            last_part = int(ints(batch, "part")[0])
-            if pick.any():
-                yield pa.record_batch([ids[pick], versions[pick], pos[pick].astype(np.int32), k1[pick]], schema=schema)
-        if held is not None and last_part in after and after[last_part] > held[0]:
-            yield pa.record_batch([pa.array([int(v)], t) for v, t in zip(held, schema.types, strict=True)], schema=schema)
-
-    return ordered.mapInArrow(emit, "id long, version long, pos int, k1 long")
-
-
-def covered(docs: DataFrame, length: int = 50, gram: int = 12, every: int = 64, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, version, gone, windows): of each document, the phrases and the single places whose strings go."""
-    source = ids_and_bodies(docs, id_col, text_col).where(F.length("body") >= length).withColumn("version", F.xxhash64("body"))
-    placed = arrow_schema(PLACED)
-
-    def phrase_rows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for row, version, body in zip(*(batch.column(c).to_pylist() for c in ("id", "version", "body")), strict=True):
-                starts, stops = phrases(np.frombuffer(body, np.uint8), gram, length, every)
-                view = memoryview(body)
-                names = np.frombuffer(b"".join(xxhash.xxh3_128_digest(view[a : b + length - 1]) for a, b in zip(starts.tolist(), stops.tolist(), strict=True)), "<i8").reshape(-1, 2)
-                yield pa.record_batch([names[:, 0].copy(), names[:, 1].copy(), np.full(len(starts), row), np.full(len(starts), version), starts.astype(np.int32)], schema=placed)
-
-    per_doc = lambda df, name: df.groupBy("id", "version").agg(F.collect_set("pos").alias(name))  # noqa: E731  a document's own places
-    gone = cut(per_doc(repeated(in_order(source.mapInArrow(phrase_rows, PLACED))), "gone"))
-
-    def left_over(body: np.ndarray, gone_at: list | None) -> np.ndarray:
-        """Marks the places whose strings are still to be judged."""
-        starts, stops = phrases(body, gram, length, every)
-        open_ = np.ones(len(body) - length + 1, bool)
-        dead = set(gone_at or ())
-        for a, b in zip(starts.tolist(), stops.tolist(), strict=True):
-            if a in dead:
-                open_[a:b] = False
-        return open_
+        held: list[list] = [[], [], [], [], []]
+        size = 0
 
-    def near(open_: np.ndarray, at: np.ndarray) -> np.ndarray:
-        """Of the gram places, those that lie in some string still open."""
-        sums = np.r_[0, np.cumsum(open_)]
-        low, high = np.maximum(at - (length - gram), 0), np.minimum(at + 1, len(open_))
-        return sums[high] > sums[np.minimum(low, high)]
+        def done() -> pa.RecordBatch:
+            out = [(chunk, 3, 0, blob) for chunk, blob in removed_runs(*held[1:], length)]
+            return _answers(out).combine_chunks().to_batches()[0] if out else pa.record_batch([pa.array([], t) for t in arrow_schema(ANSWERED).types], schema=arrow_schema(ANSWERED))
 
-    anchor_schema = arrow_schema("k1 long, id long")
-
-    def anchor_rows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for row, body, dead in zip(*(batch.column(c).to_pylist() for c in ("id", "body", "gone")), strict=True):
-                body = np.frombuffer(body, np.uint8)
-                at, hashes = anchors(body, gram, length)
-                keys = np.unique(hashes[near(left_over(body, dead), at)]).view(np.int64)
-                yield pa.record_batch([keys, np.full(len(keys), row)], schema=anchor_schema)
-
-    judged = source.join(gone, ["id", "version"], "left")
-    found = judged.select("id", "body", "gone").mapInArrow(anchor_rows, "k1 long, id long")
-    zero = F.lit(0).cast("long")
-    spread = found.select("k1", zero.alias("k2"), "id", zero.alias("version"), F.lit(0).alias("pos"))
-    shared = cut(repeated(in_order(spread), firsts_too=True).groupBy("id").agg(F.collect_set("k1").alias("shared")))  # a document's own anchors
-
-    def string_rows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for row, version, body, dead, keys in zip(*(batch.column(c).to_pylist() for c in ("id", "version", "body", "gone", "shared")), strict=True):
-                body = np.frombuffer(body, np.uint8)
-                open_ = left_over(body, dead)
-                at, hashes = anchors(body, gram, length)
-                at = at[np.isin(hashes.view(np.int64), np.array(keys, np.int64))]
-                step = np.zeros(len(open_) + 1, np.int32)
-                np.add.at(step, np.maximum(at - (length - gram), 0), 1)
-                np.add.at(step, np.minimum(at + 1, len(open_)), -1)
-                pos = np.flatnonzero(open_ & (np.cumsum(step[:-1]) > 0))
-                if len(pos):
-                    k1, k2 = (rolling(body, length, kind)[pos].view(np.int64) for kind in (0, 1))
-                    yield pa.record_batch([k1, k2, np.full(len(pos), row), np.full(len(pos), version), pos.astype(np.int32)], schema=placed)
-
-    strings = judged.join(shared, "id").mapInArrow(string_rows, PLACED)
-    windows = cut(per_doc(repeated(in_order(strings)), "windows"))
-    return gone.join(windows, ["id", "version"], "full")
-
-
-def dedup_substrings(docs: DataFrame, length: int = 50, gram: int = 12, every: int = 64, id_col: str = "doc_id", text_col: str = "text", out: str = "_kept") -> DataFrame:
-    """docs with a column `out`: the bytes that stay, how many there were, how many went, in how many runs."""
-    marks = covered(docs, length, gram, every, id_col, text_col)
-    body = body_of(text_col)
-    joined = docs.withColumns({"_id": id_of(id_col), "_version": F.xxhash64(body)}).join(marks.select(F.col("id").alias("_id"), F.col("version").alias("_version"), F.col("gone").alias("_gone"), F.col("windows").alias("_windows")), ["_id", "_version"], "left")
-    kind = pa.struct([("kept", pa.binary()), ("bytes", pa.int64()), ("removed", pa.int64()), ("spans", pa.int64())])
-
-    def strip(batches: Iterator[tuple[pa.Array, pa.Array, pa.Array]]) -> Iterator[pa.Array]:
         for batch in batches:
-            rows = []
-            for raw, dead, places in zip(*(column.to_pylist() for column in batch), strict=True):
-                if not dead and not places:
-                    rows.append((raw, len(raw), 0, 0))
-                    continue
-                text = np.frombuffer(raw, np.uint8)
-                step = np.zeros(len(text) + 1, np.int32)
-                if dead:
-                    starts, stops = phrases(text, gram, length, every)
-                    hit = np.isin(starts, dead)
-                    np.add.at(step, starts[hit], 1)
-                    np.add.at(step, stops[hit] + length - 1, -1)
-                if places:
-                    places = np.array(places)
-                    np.add.at(step, places, 1)
-                    np.add.at(step, places + length, -1)
-                away = np.cumsum(step[:-1]) > 0
-                rows.append((text[~away].tobytes(), len(text), int(away.sum()), int(np.diff(np.r_[0, away.astype(np.int8)]).clip(0).sum())))
-            yield pa.StructArray.from_arrays([pa.array([r[k] for r in rows], f.type) for k, f in enumerate(kind)], fields=list(kind))
-
-    udf = F.arrow_udf(strip, "struct<kept: binary, bytes: bigint, removed: bigint, spans: bigint>").asNondeterministic()
-    return joined.withColumn(out, udf(body, F.col("_gone"), F.col("_windows"))).select(*docs.columns, out)
+            for row in zip(*(batch.column(c).to_pylist() for c in ("key", "chunk", "id", "places", "piece")), strict=True):
+                if size > slice_bytes and row[0] != held[0][-1]:
+                    yield done()
+                    held, size = [[], [], [], [], []], 0
+                for column, value in zip(held, row, strict=True):
+                    column.append(value)
+                size += len(row[4])
+        if held[0]:
+            yield done()
+
+    return rows.mapInArrow(emit, ANSWERED)
+
+
+def chunk_of(body: Column) -> Column:
+    """The chunk of a row: neighbours of one partition, fewer where texts are longer."""
+    number, size = F.monotonically_increasing_id(), F.length(body)
+    chunk = F.xxhash64(number)
+    for k, (most, rows) in reversed(list(enumerate(CHUNK_ROWS.items()))):
+        chunk = F.when(size <= most, F.xxhash64(F.floor(number / rows), F.lit(k))).otherwise(chunk)
+    return chunk
+
+
+def dedup_substrings(docs: DataFrame, length: int = 50, gram: int = 24, every: int = 64, id_col: str = "doc_id", text_col: str = "text", out: str = "_kept", most_pieces: int = 65_536, slice_bytes: int = 4_000_000) -> DataFrame:
+    """docs with a column `out`: the bytes that stay, how many there were, how many went, in how many runs. length is 24 or more."""
+    spark = docs.sparkSession
+    ranges = shuffle_partitions(spark)
+    rows = docs.select(packed(docs).alias("row"), id_of(id_col).alias("id"))
+    body = F.coalesce(F.col(f"row.{quoted(text_col)}").cast("binary"), F.lit(bytearray()))
+    table = bucketed(rows.withColumns({"chunk": chunk_of(body), "at": F.monotonically_increasing_id()}), "chunk")
+    texts = table.select("chunk", "at", "id", body.alias("body"))
+
+    def chunk(rows: pa.Table) -> Chunk:
+        return Chunk(rows, length, gram, every, ranges)
+
+    def told(rows: pa.Table, answers: pa.Table) -> Chunk:
+        own = chunk(rows)
+        own.learn(answers)
+        return own
+
+    asked = texts.groupBy("chunk").applyInArrow(lambda t: chunk(t).asked(), ASKED)
+    first = stored(asked.groupBy("bucket").applyInArrow(smaller_documents, ANSWERED))
+    grouped = lambda answers: texts.groupBy("chunk").cogroup(answers.groupBy("chunk"))
+    anchors = grouped(first).applyInArrow(lambda t, a: told(t, a).asked_anchors(), ASKED)
+    second = stored(anchors.groupBy("bucket").applyInArrow(lambda t: shared_anchors(t, most_pieces), ANSWERED))
+    pieces = grouped(first.unionByName(second)).applyInArrow(lambda t, a: told(t, a).pieces(), PIECES)
+    third = stored(ordered_pieces(pieces, length, slice_bytes))
+    kept = pa.struct([("kept", pa.binary()), ("bytes", pa.int64()), ("removed", pa.int64()), ("spans", pa.int64())])
+
+    def strip(rows: pa.Table, answers: pa.Table) -> pa.Table:
+        row = rows.column("row").combine_chunks()
+        bodies = pc.fill_null(row.field(docs_columns.index(text_col)).cast(pa.binary()), b"")
+        found = told(rows.append_column("body", bodies), answers).stripped()
+        values: list = [None] * rows.num_rows
+        for k, place in enumerate(np.argsort(rows.column("at").to_numpy()).tolist()):
+            body = bodies[place].as_py() if found[k] is None else b""
+            values[place] = dict(zip(kept.names, found[k] or (body, len(body), 0, 0), strict=True))
+        return pa.table([row, pa.array(values, kept)], names=["row", "kept"])
+
+    docs_columns = docs.columns
+    result = T.StructType([T.StructField("row", docs.schema), T.StructField("kept", T._parse_datatype_string("kept binary, bytes long, removed long, spans long"))])
+    stripped = table.select("chunk", "at", "id", "row").groupBy("chunk").cogroup(first.unionByName(third).groupBy("chunk")).applyInArrow(strip, result)
+    return stripped.select(*[c for c, name in zip(unpacked(docs, "row"), docs.columns, strict=True) if name != out], F.col("kept").alias(out))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
