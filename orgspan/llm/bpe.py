@@ -36,7 +36,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orgspan.llm.common import arrow_schema, body_of, bucketed, id_back, ids_and_bodies, read, shuffle_partitions
+from orgspan.llm.common import arrow_schema, body_of, bucketed, id_back, ids_and_bodies, read, rows_of, shuffle_partitions
 
 CODED = "chunk long, ids binary, counts binary, codes binary, words binary, sizes binary"
 ASKED = "bucket int, chunk long, codes binary, words binary, sizes binary"
@@ -167,7 +167,7 @@ def frequent_words(docs: DataFrame, vocabulary: Vocabulary, sample: int, most: i
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         find, seen = splitter(pattern), Counter()
         for batch in batches:
-            for body in batch.column("body").to_pylist():
+            for (body,) in rows_of(batch, "body"):
                 seen.update(find(body.decode("utf-8", "replace")))
             if len(seen) > 1_000_000:
                 yield _counts(seen, schema)
@@ -196,7 +196,7 @@ def coded(docs: DataFrame, pattern: str, hot, chunk_bytes: int, id_col: str, tex
         find, known = splitter(pattern), _codes_of(*hot.value[:2])
         part, number, ids, codes, size, own = 0, 0, [], [], 0, Codes(known)
         for batch in batches:
-            for part, row, body in zip(*(batch.column(c).to_pylist() for c in ("part", "id", "body")), strict=True):
+            for part, row, body in rows_of(batch, "part", "id", "body"):
                 words = find(body.decode("utf-8", "replace"))
                 ids.append(row)
                 codes.append(np.fromiter(map(own.__getitem__, words), np.uint32, len(words)))
@@ -239,12 +239,12 @@ def _codes_of(name: str, words: list[bytes]) -> dict[str, int]:
     return _CODES[name]
 
 
-def encode(docs: DataFrame, vocabulary: Vocabulary, chunk_bytes: int = 8_000_000, sample: int = 5000, most_hot: int = 100_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, ids): each document's token ids as little-endian unsigned 32-bit integers."""
+def encode(docs: DataFrame, vocabulary: Vocabulary, chunk_bytes: int = 4_000_000, sample: int = 5000, most_hot: int = 100_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, ids, bytes): each document's token ids as little-endian unsigned 32-bit integers, and the bytes they decode to."""
     spark, ranks = docs.sparkSession, vocabulary.ranks
     hot = spark.sparkContext.broadcast(frequent_words(docs, vocabulary, sample, most_hot, text_col))
     table = bucketed(coded(docs, vocabulary.pattern, hot, chunk_bytes, id_col, text_col), "chunk")
-    asked, answered, result, ranges = arrow_schema(ASKED), arrow_schema(ANSWERED), arrow_schema("id long, ids binary"), shuffle_partitions(spark)
+    asked, answered, result, ranges = arrow_schema(ASKED), arrow_schema(ANSWERED), arrow_schema("id long, ids binary, bytes binary"), shuffle_partitions(spark)
 
     def ask(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -282,16 +282,17 @@ def encode(docs: DataFrame, vocabulary: Vocabulary, chunk_bytes: int = 8_000_000
         for codes, blob, sizes in zip(*(right.column(c).to_pylist() for c in ("codes", "ids", "sizes")), strict=True):
             found.update(zip(unsqueezed(codes, np.uint32).tolist(), unpacked_words(blob, sizes), strict=True))
         table = common + [found[k] for k in range(len(found))]
-        rows, out = [], []
+        rows, out, tokens = [], [], token_bytes(ranks.value)
         for ids, counts, blob in zip(*(left.column(c).to_pylist() for c in ("ids", "counts", "codes")), strict=True):
             codes, at = unsqueezed(blob, np.uint32), 0
             for row, n in zip(np.frombuffer(ids, np.int64).tolist(), np.frombuffer(counts, np.int64).tolist(), strict=True):
                 out.append(_looked_up(table, codes[at : at + n]))
                 rows.append(row)
                 at += n
-        return pa.table([pa.array(rows, pa.int64()), pa.array(out, pa.binary())], schema=result)
+        back = [_looked_up(tokens, np.frombuffer(ids, "<u4")) for ids in out]
+        return pa.table([pa.array(rows, pa.int64()), pa.array(out, pa.binary()), pa.array(back, pa.binary())], schema=result)
 
-    return table.select("chunk", "ids", "counts", "codes").groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(assemble, "id long, ids binary")
+    return table.select("chunk", "ids", "counts", "codes").groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(assemble, "id long, ids binary, bytes binary")
 
 
 def _looked_up(table: list[bytes], places: np.ndarray) -> bytes:
@@ -299,16 +300,22 @@ def _looked_up(table: list[bytes], places: np.ndarray) -> bytes:
     return b"".join(b"".join(map(table.__getitem__, places[k : k + SLICE].tolist())) for k in range(0, len(places), SLICE))
 
 
+def token_bytes(ranks: dict[bytes, int]) -> list[bytes]:
+    """The table of token bytes, by id."""
+    table = [b""] * (max(ranks.values(), default=-1) + 1)
+    for token, rank in ranks.items():
+        table[rank] = token
+    return table
+
+
 def decoded(vocabulary: Vocabulary, ids):
-    """The bytes that token ids stand for, by the table of token bytes."""
+    """The bytes that a column of token ids stands for, by the table of token bytes."""
     ranks = vocabulary.ranks
 
     def decode(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        table = [b""] * (max(ranks.value.values(), default=-1) + 1)
-        for token, rank in ranks.value.items():
-            table[rank] = token
+        table = token_bytes(ranks.value)
         for batch in batches:
-            yield pa.array([_looked_up(table, np.frombuffer(row, "<u4")) for row in batch.to_pylist()], pa.binary())
+            yield pa.array([None if row is None else _looked_up(table, np.frombuffer(row, "<u4")) for row in batch.to_pylist()], pa.binary())
 
     return F.arrow_udf(decode, "binary").asNondeterministic()(ids)
 
@@ -316,7 +323,7 @@ def decoded(vocabulary: Vocabulary, ids):
 def round_trip(docs: DataFrame, vocabulary: Vocabulary, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_tokens, ids (binary), bytes (binary)."""
     out = encode(docs, vocabulary, id_col=id_col, text_col=text_col)
-    return out.select(id_back(F.col("id")).alias("doc_id"), (F.length("ids") / 4).cast("long").alias("n_tokens"), "ids", decoded(vocabulary, F.col("ids")).alias("bytes"))
+    return out.select(id_back(F.col("id")).alias("doc_id"), (F.length("ids") / 4).cast("long").alias("n_tokens"), "ids", "bytes")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,6 +14,7 @@ from __future__ import annotations
 import re
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -135,6 +136,13 @@ def ints(batch: pa.RecordBatch, name: str) -> np.ndarray:
     return batch.column(name).to_numpy(zero_copy_only=False)
 
 
+def rows_of(batch: pa.RecordBatch, *names: str, step: int = 256) -> Iterator[tuple]:
+    """The rows of a batch as Python values, a few at a time, so that large texts are not held twice."""
+    for at in range(0, batch.num_rows, step):
+        part = batch.slice(at, step)
+        yield from zip(*(part.column(c).to_pylist() for c in names), strict=True)
+
+
 def bounded_rows(df: DataFrame, most: int, what: str) -> list:
     """Rows collected to the driver, for inputs whose size is bounded; an error beyond the bound."""
     rows = df.limit(most + 1).collect()
