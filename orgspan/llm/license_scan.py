@@ -9,11 +9,10 @@ template's words that the block holds. A phrase is a template whose blocks are a
 consecutive words, with threshold 1: places of its rarest word are its prefix, and the words around
 confirm, in order. Runs may cross lines.
 
-With `windows`, runs of words across lines are blocks too, as long as a template of n words may be with
-so many others between that it still makes up the threshold's share: ceil(n / threshold). Of every
-document the most of a template's words that one such run holds is found by one pass over the
-places of its words. SQL compares the scan of lines (op4_license_scan), whose results are its contract;
-op4_license_windows is the scan of lines and windows.
+A notice may be wrapped over lines, so runs of words across lines are blocks too, as long as a template of
+n words may be with so many others between that it still makes up the threshold's share: ceil(n / threshold).
+Of every document the most of a template's words that one such run holds is found by one pass over the
+places of its words. (`windows=False` leaves lines as the only blocks.)
 
 The templates are a parameter of bounded size and are all that is broadcast, beside the counts of
 their words. Documents are neither shuffled nor exploded.
@@ -44,10 +43,9 @@ TEMPLATES = {
     "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license": "gpl",
     "this source code form is subject to the terms of the mozilla public license": "mpl-2",
     "creative commons attribution noncommercial license": "cc-by-nc",
+    "licensed under the gnu general public license": "gpl",
     "all rights reserved": "proprietary",
 }
-#: The templates of the scan over windows: those above, and the short form of the GPL notice.
-NOTICES = {**TEMPLATES, "licensed under the gnu general public license": "gpl"}
 FOUND = "struct<words: bigint, places: bigint, first: bigint, last: bigint, base: string, labels: string, score: double>"
 
 
@@ -156,7 +154,7 @@ class Joiner:
         return len(words), len(places), min(places, default=None), max(places, default=None), ",".join(sorted(base)), ",".join(sorted(base | labels)), score
 
 
-def with_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, percent: int = 80, text_col: str = "text", out: str = "_license", windows: bool = False) -> DataFrame:
+def with_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, percent: int = 80, text_col: str = "text", out: str = "_license", windows: bool = True) -> DataFrame:
     """docs with a column `out`: words, phrase places, first and last place, base labels, all labels, score."""
     vocabulary = {w for text in [*phrases, *templates] for w in text.lower().encode().translate(WORD_BYTES).split()}
     counts = word_counts(docs, vocabulary, text_col)
@@ -180,10 +178,6 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _columns(with_licenses(read(spark, sf_dir, "documents").select("doc_id", "text")))
 
 
-def query_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _columns(with_licenses(read(spark, sf_dir, "documents").select("doc_id", "text"), templates=NOTICES, windows=True))
-
-
 def _values(pairs: dict[str, str]) -> str:
     return ", ".join(f"('{text}', '{label}')" for text, label in pairs.items())
 
@@ -195,9 +189,13 @@ w as (select r, doc_id, t, regexp_extract_all(t, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]
 ph as (select string_split(p, ' ') as pw, label from (values {_values(PHRASES)}) v(p, label)),
 hit as (select r, q, label from (select r, ws, unnest(range(1, len(ws) + 1)) as q from w) x join ph on x.ws[q] = pw[1] and x.ws[q : q + len(pw) - 1] = pw),
 base as (select r, count(*) as n, min(q) - 1 as lo, max(q) - 1 as hi from hit group by r),
-tp as (select list_distinct(string_split(p, ' ')) as tw, label from (values {_values(TEMPLATES)}) v(p, label)),
+tp as (select row_number() over () as tid, list_distinct(string_split(p, ' ')) as tw, len(string_split(p, ' ')) as tn, label from (values {_values(TEMPLATES)}) v(p, label)),
 ln as (select r, list_distinct(regexp_extract_all(unnest(string_split(t, chr(10))), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')) as lw from d),
-near as (select r, label, len(list_intersect(lw, tw)) / len(tw) as c from ln join tp on 100 * len(list_intersect(lw, tw)) >= 80 * len(tw)),
+tw as (select tid, len(tw) as k, label, cast(ceil(tn / 0.8) as bigint) as width, unnest(tw) as word from tp),
+oc as (select r, tid, k, label, width, word, q from (select r, unnest(ws) as word, unnest(range(1, len(ws) + 1)) as q from w) join tw using (word)),
+runs as (select a.r, a.tid, a.label, a.k, a.q, count(distinct b.word) as held from oc a join oc b on a.r = b.r and a.tid = b.tid and b.q between a.q and a.q + a.width - 1 group by all),
+near as (select r, label, len(list_intersect(lw, tw)) / len(tw) as c from ln join tp on 100 * len(list_intersect(lw, tw)) >= 80 * len(tw)
+         union all select r, label, held / k from runs where 100 * held >= 80 * k),
 lab as (select r, string_agg(distinct label, ',' order by label) filter (where b) as bl, string_agg(distinct label, ',' order by label) as al, max(c) as s from (select r, label, 1.0 as c, true as b from hit union all select r, label, c, false from near) group by r)
 select doc_id, cast(len(ws) as bigint) as n_words, coalesce(n, 0) as n_base, lo as first_word, hi as last_word, coalesce(bl, '') as base_labels, coalesce(al, '') as labels, cast(coalesce(s, 0) as double) as score
 from w left join base using (r) left join lab using (r)
