@@ -1,4 +1,12 @@
-"""Corpus pipeline: toxic documents go, repeated lines go, one of each near-duplicate group stays, benchmark passages go, tokens come out."""
+"""Corpus pipeline: toxic documents go, repeated lines go, one of each near-duplicate group stays, benchmark passages go, tokens come out.
+
+Every stage works on all that its predecessor kept and returns the columns of documents (the last one a row of
+digests a document). Defined results: null and empty texts pass all filters (an empty text holds no lexicon word, is
+no near-duplicate and has no words); rows of one id are judged one by one, but count as one document among lines and
+share a near-duplicate component if their sets are equal; rows with a null id count as the smallest id. An empty table
+gives an empty result, and without labels of both classes or without benchmark items nothing is rejected for them.
+Extra columns pass through, whatever they are called.
+"""
 
 from __future__ import annotations
 
@@ -38,7 +46,7 @@ def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("toxicity", civil), ("line_dedup", fresh_lines), ("near_dedup", one_of_each), ("decontaminate", uncontaminated), ("bpe", tokens)]
 
-#: The toxicity stage learns its lexicon, which SQL cannot express; tests/llm holds the stages against brute force.
+#: The toxicity stage learns its lexicon, which SQL cannot express; tests/llm/test_pipeline.py holds run() and its stages against brute force.
 ORACLE_SQL = None
 
 

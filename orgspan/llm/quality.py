@@ -124,11 +124,12 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = 20_000, id_col: str
     y = labels.where(~held_out(4, 2, id_col) & F.col(label).isNotNull())
     share = y.agg(F.avg((F.col(label) > 0).cast("double")).alias("prior")).first().prior
     prior = 0.0 if share is None else min(max(share, 0.01), 0.99)
-    trusted = measured(training_rows(seen, y.where(F.col(label) > 0), label, sample, id_col, text_col))
-    total = seen.count()
-    free = seen.where(F.pmod(F.xxhash64(id_col, F.lit(10)), F.lit(1_000_000)) < 1_000_000 * min(1.0, sample / max(1, total)))
-    free = measured(free.select(body_of(text_col).alias("body"), F.lit(0).alias("y")))
-    positives, unlabelled = (bounded_rows(rows.select("m"), 2 * sample + 1000, "training rows") for rows in (trusted, free))
+    trusted = measured(training_rows(docs, y.where(F.col(label) > 0), label, sample, id_col, text_col))
+    # by a hash of id and text, each pair once, so that neither null ids nor repeats can outgrow the sample
+    free = seen.select(F.xxhash64(id_col, text_col, F.lit(10)).alias("h"), body_of(text_col).alias("body"))
+    free = free.where(F.pmod("h", F.lit(1_000_000)) < 1_000_000 * min(1.0, sample / max(1, seen.count())))
+    free = measured(free.groupBy("h").agg(F.first("body").alias("body")).select("body", F.lit(0).alias("y")))
+    positives, unlabelled = (bounded_rows(rows.select("m"), 4 * sample + 1000, "training rows") for rows in (trusted, free))
     if not positives or not unlabelled:
         return Scorer(prior)
     return fit(*(np.array([r.m for r in rows]) for rows in (positives, unlabelled)), prior)

@@ -463,7 +463,7 @@ def dedup_substrings(docs: DataFrame, length: int = 50, gram: int = 24, every: i
         return pa.table([row, pa.array(values, kept)], names=["row", "kept"])
 
     docs_columns = docs.columns
-    result = T.StructType([T.StructField("row", docs.schema), T.StructField("kept", T._parse_datatype_string("kept binary, bytes long, removed long, spans long"))])
+    result = T.StructType([T.StructField("row", table.schema["row"].dataType), T.StructField("kept", T._parse_datatype_string("kept binary, bytes long, removed long, spans long"))])
     stripped = table.select("chunk", "at", "id", "row").groupBy("chunk").cogroup(first.unionByName(third).groupBy("chunk")).applyInArrow(strip, result)
     return stripped.select(*[c for c, name in zip(unpacked(docs, "row"), docs.columns, strict=True) if name != out], F.col("kept").alias(out))
 

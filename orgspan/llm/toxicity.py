@@ -7,11 +7,12 @@ many inflections); a hit must begin a word of the folded text, and end it if the
 unless an exception phrase (a neighbouring word plus the lexicon word, or the reverse) covers it.
 The sum is divided by the text's length in words, and a logistic curve of that density gives the score.
 
-Learning: documents of the labelled rows whose crc32(doc_id) mod 5 is not 0, at most about
+Learning: documents of the labelled rows whose crc32(doc_id) mod 5 is not 0 (class sizes count no others), at most about
 `sample` of either class (every row whose hash falls below the class's rate), exact copies once. Words
 and word beginnings that toxic documents hold far more often than the others (in at least `min_share` of them, and by a likelihood-ratio
 test), form the lexicon with their log odds as weights, none that a shorter and stronger entry covers; phrases around lexicon words that stand in clean documents become the
-exceptions. The model is a few hundred words: it is all that is broadcast.
+exceptions. Broadcast are only the picked ids (bounded by `sample`) and the
+model (bounded by `most` and `most_exceptions`); the documents are neither shuffled nor sorted.
 
 Defined results: null and empty texts have no hit and get the score of density 0. Null labels are
 left out; a document with several labels counts once for each. Without labels of both classes the
@@ -31,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orgspan.llm.common import arrow_schema, body_of, bounded_rows, read
+from orgspan.llm.common import arrow_schema, body_of, bounded_rows, free_name, read, stored
 
 # Look-alikes by target letter; digits and signs by the letter they stand for.
 LOOKALIKES = {"a": "аɑα@4", "b": "ЬБв8", "c": "сϲ", "d": "ԁ", "e": "еєε3", "g": "ɡ9", "h": "һн", "i": "іιı1lӏ|", "j": "ј", "k": "кκ", "m": "м", "n": "ո", "o": "оοօ0", "p": "рρ", "q": "ԛ", "s": "ѕ5$", "t": "тτ7", "u": "υս", "v": "ν", "w": "ԝω", "x": "хχ", "y": "уγ", "z": "2"}
@@ -122,17 +123,23 @@ def held_out(fold_count: int, held: int, id_col: str = "doc_id") -> Column:
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, label: str, sample: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(body, y): about `sample` labelled texts of each class at most, picked by a hash of the id."""
-    y = labels.select(F.col(id_col).alias("key"), F.col(label).cast("int").alias("y")).where("key is not null and y is not null")
+    """(body, y): about `sample` labelled texts of each class at most, picked by a hash of the id, exact copies once.
+
+    labels holds the rows that may be learned from. The picked ids are bounded, so they are broadcast and documents are
+    only filtered; the texts they name are stored once for all passes over them.
+    """
+    y = labels.select(F.col(id_col).alias("key"), F.col(label).cast("int").alias("y")).where("key is not null and y is not null").distinct()
     sizes = {r.y: r.n for r in bounded_rows(y.groupBy("y").agg(F.count("*").alias("n")), 100, "classes of a label")}
     rate = F.coalesce(*[F.when(F.col("y") == k, F.lit(min(1.0, sample / n))) for k, n in sizes.items()], F.lit(0.0)) if sizes else F.lit(0.0)
     picked = y.where(F.pmod(F.xxhash64("key", F.lit(41)), F.lit(1_000_000)) < rate * 1_000_000)
+    held = docs.sparkSession.createDataFrame(bounded_rows(picked, 2 * sample * max(2, len(sizes)) + 1000, "picked labels"), picked.schema)
     texts = docs.select(F.col(id_col).alias("key"), body_of(text_col).alias("body"))
-    return texts.join(picked, "key").groupBy(F.xxhash64("body"), "y").agg(F.first("body").alias("body")).select("body", "y")
+    return stored(texts.join(F.broadcast(held), "key").groupBy(F.xxhash64("body"), "y").agg(F.first("body").alias("body")).select("body", "y"))
 
 
-def learn(docs: DataFrame, labels: DataFrame, sample: int = 8000, most: int = 300, min_docs: int = 3, min_share: float = 0.01, id_col: str = "doc_id", text_col: str = "text", label: str = "toxic") -> Lexicon:
-    rows = training_rows(docs.where(~held_out(5, 0, id_col)), labels, label, sample, id_col, text_col)
+def learn(docs: DataFrame, labels: DataFrame, sample: int = 8000, most: int = 300, most_exceptions: int = 1000, min_docs: int = 3, min_share: float = 0.01, id_col: str = "doc_id", text_col: str = "text", label: str = "toxic") -> Lexicon:
+    """The lexicon of `most` entries and `most_exceptions` phrases at most, from labels of ids that are not held out."""
+    rows = training_rows(docs, labels.where(~held_out(5, 0, id_col)), label, sample, id_col, text_col)
     schema = arrow_schema("word string, y int, n long")
 
     def vocabulary(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -147,22 +154,25 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = 8000, most: int = 30
         yield _counted(counts, schema)
 
     words = rows.mapInArrow(vocabulary, "word string, y int, n long").groupBy("word").agg(F.sum(F.when(F.col("y") > 0, F.col("n")).otherwise(0)).alias("t"), F.sum(F.when(F.col("y") > 0, 0).otherwise(F.col("n"))).alias("f"))
-    ranked = words.where((F.col("t") >= min_docs) & (F.col("t") > F.col("f")) | (F.col("word") == "")).orderBy((F.col("word") == "").desc(), (F.col("t") - 3 * F.col("f")).desc(), "word").limit(20 * most + 1).collect()
-    if not ranked or ranked[0].word != "" or not ranked[0].t or not ranked[0].f:
+    whole = words.where("word = ''").first()
+    if whole is None or not whole.t or not whole.f:
         return Lexicon()
-    toxic, fair = ranked[0].t, ranked[0].f
+    toxic, fair = whole.t, whole.f
+    t, f = F.col("t").cast("double"), F.col("f").cast("double")
+    odds = F.log((t + 0.5) / (toxic + 1)) - F.log((f + 0.5) / (fair + 1))
+    # at least min_share of the toxic texts hold each, so there are at most 1 / min_share times the entries of a text
+    likely = words.where((F.col("word") != "") & (t >= max(min_docs, min_share * toxic)) & (t > f)).withColumn("odds", odds).where(odds > math.log(4))
     scored = []
-    for r in (r for r in ranked[1:] if r.t >= min_share * toxic):
-        odds = math.log((r.t + 0.5) / (toxic + 1)) - math.log((r.f + 0.5) / (fair + 1))
-        if odds > math.log(4) and (ratio := _likelihood_ratio(r.t, r.f, toxic, fair)) > 22:
-            scored.append((-ratio, -len(r.word), r.word, odds))
+    for r in bounded_rows(likely, 2_000_000, "frequent words of toxic texts"):
+        if (ratio := _likelihood_ratio(r.t, r.f, toxic, fair)) > 22:
+            scored.append((-ratio, -len(r.word), r.word, r.odds))
     lexicon = Lexicon()
     for _, _, entry, odds in sorted(scored):
         if len(lexicon.weights) < most and not any(entry[:k] in lexicon.weights for k in range(4, len(entry))):
             lexicon.weights[entry] = odds
     if not lexicon.weights:
         return lexicon
-    lexicon.exceptions = _exceptions(rows, lexicon, min_docs)
+    lexicon.exceptions = _exceptions(rows, lexicon, min_docs, most_exceptions)
     _calibrate(rows, lexicon)
     return lexicon
 
@@ -183,7 +193,7 @@ def _likelihood_ratio(t: int, f: int, toxic: int, fair: int) -> float:
     return 2 * (side(t, toxic) + side(f, fair)) if 0 < share < 1 else 0.0
 
 
-def _exceptions(rows: DataFrame, lexicon: Lexicon, min_docs: int) -> set[tuple[str, str]]:
+def _exceptions(rows: DataFrame, lexicon: Lexicon, min_docs: int, most: int) -> set[tuple[str, str]]:
     schema = arrow_schema("a string, b string, y int")
 
     def emit(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -197,7 +207,7 @@ def _exceptions(rows: DataFrame, lexicon: Lexicon, min_docs: int) -> set[tuple[s
             yield pa.record_batch([pa.array([x[i] for x in out], schema.types[i - 1]) for i in (1, 2, 3)], schema=schema)
 
     pairs = rows.mapInArrow(emit, "a string, b string, y int").groupBy("a", "b").agg(F.sum((F.col("y") > 0).cast("int")).alias("t"), F.sum((F.col("y") <= 0).cast("int")).alias("f"))
-    found = pairs.where((F.col("f") >= min_docs) & (F.col("f") > 9 * F.col("t"))).orderBy(F.col("f").desc(), "a", "b").limit(1000).collect()
+    found = pairs.where((F.col("f") >= min_docs) & (F.col("f") > 9 * F.col("t"))).orderBy(F.col("f").desc(), "a", "b").limit(most).collect()
     return {(r.a, r.b) for r in found}
 
 
@@ -239,7 +249,8 @@ def with_toxicity(docs: DataFrame, lexicon: Lexicon, text_col: str = "text", out
 
 def keep_civil(docs: DataFrame, lexicon: Lexicon, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
     """The rows of docs below the threshold, as they are."""
-    return with_toxicity(docs, lexicon, text_col).where(F.col("_toxicity.score") < threshold).select(*docs.columns)
+    out = free_name(docs, "_toxicity")
+    return with_toxicity(docs, lexicon, text_col, out).where(F.col(out)["score"] < threshold).drop(out)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

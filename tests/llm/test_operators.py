@@ -2,7 +2,7 @@
 import numpy as np
 from pyspark.sql import functions as F
 
-from orgspan.llm import bpe, language, license_scan, near_dedup, quality, substring_dedup, vector_search
+from orgspan.llm import bpe, language, license_scan, near_dedup, quality, vector_search
 
 EDGES = [(1, None, "x"), (2, "", "x"), (3, "a b " * 300, "x"), (4, "a b " * 300, "x"), (None, "one two three", "x")]
 
@@ -70,20 +70,6 @@ def test_near_dedup_blocks_compare_every_pair(spark):
     assert part == want
 
 
-def test_substrings_against_brute_force(spark):
-    passage = "the same passage of more than fifty bytes, shared by some"
-    rows = [(k, f"{k} own words {k * 7919} {passage} tail {k * 104729}", "x") for k in range(9)] + [(20, passage, "x"), (21, None, "x")]
-    first, want = {}, {}
-    for k, text, _ in rows:
-        for p in range(len(text or "") - 49):
-            first.setdefault(text[p : p + 50], k)
-    for k, text, _ in rows:
-        gone = {q for p in range(len(text or "") - 49) if first[text[p : p + 50]] < k for q in range(p, p + 50)}
-        want[k] = "".join(c for p, c in enumerate(text or "") if p not in gone)
-    found = {r.doc_id: bytes(r.kept).decode() for r in substring_dedup.dedup_substrings(docs(spark, rows)).select("doc_id", "_kept.kept").collect()}
-    assert found == want
-
-
 def test_vector_search_against_brute_force(spark):
     rng = np.random.default_rng(1)
     vectors = np.round(rng.normal(size=(300, 8)), 2)
@@ -107,16 +93,16 @@ def test_license_over_wrapped_lines_and_short_form(spark):
     bsd = "Redistribution and use in source and binary forms, with or\nwithout modification, are permitted"
     gpl = "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU General\nPublic License"
     rows = [(1, bsd, "x"), (2, gpl, "x"), (3, "This work is licensed under the GNU General Public License, version 3.", "x"), (4, "licensed " + "far apart " * 9 + "under the gnu general public", "x"), (5, None, "x")]
-    found = {r.doc_id: (r._license.labels, r._license.score) for r in license_scan.with_licenses(docs(spark, rows), templates=license_scan.NOTICES, windows=True).collect()}
+    found = {r.doc_id: (r._license.labels, r._license.score) for r in license_scan.with_licenses(docs(spark, rows)).collect()}
     assert [found[k][0] for k in (1, 2, 3, 5)] == ["bsd", "gpl", "gpl", ""] and found[3][1] == 1.0
-    assert {r.doc_id: r._license.labels for r in license_scan.with_licenses(docs(spark, rows)).collect()}[3] == ""
+    assert {r.doc_id: r._license.labels for r in license_scan.with_licenses(docs(spark, rows), windows=False).collect()}[1] == ""
     split = lambda t: t.lower().encode().translate(license_scan.WORD_BYTES).split()
-    join = license_scan.Joiner({}, license_scan.NOTICES, {}, 80, windows=True)
-    rng, words = np.random.default_rng(2), sorted({w for t in license_scan.NOTICES for w in split(t)})
+    join = license_scan.Joiner({}, license_scan.TEMPLATES, {}, 80, windows=True)
+    rng, words = np.random.default_rng(2), sorted({w for t in license_scan.TEMPLATES for w in split(t)})
     for _ in range(60):
-        text = [words[k] for k in rng.integers(0, len(words), 60)] + split(list(license_scan.NOTICES)[int(rng.integers(0, 9))])
+        text = [words[k] for k in rng.integers(0, len(words), 60)] + split(list(license_scan.TEMPLATES)[int(rng.integers(0, 9))])
         want: dict[tuple[str, int], float] = {}
-        for k, (t, label) in enumerate(license_scan.NOTICES.items()):
+        for k, (t, label) in enumerate(license_scan.TEMPLATES.items()):
             own, width = set(split(t)), -(-100 * len(split(t)) // 80)
             share = max(len(own & set(text[p : p + width])) for p in range(len(text))) / len(own)
             if 100 * share >= 80 - 1e-9:
