@@ -6,6 +6,8 @@ one after another, and where each token's ids begin. Sentences of one length are
 
 from __future__ import annotations
 
+import copy
+
 import numpy as np
 
 LABELS = 2
@@ -36,6 +38,58 @@ class Batch:
     def emissions(self, w: np.ndarray) -> np.ndarray:
         return np.stack([np.bincount(self.owner, w[self.ids, y], self.tokens) for y in range(LABELS)], 1)
 
+    def gradient(self, rest: np.ndarray, size: int) -> np.ndarray:
+        """Of the loss in the weights, from its slope in the emissions."""
+        return np.stack([np.bincount(self.ids, rest[self.owner, y], size) for y in range(LABELS)], 1)
+
+    def used(self) -> np.ndarray:
+        return np.unique(self.ids)
+
+    def renumbered(self, used: np.ndarray) -> Batch:
+        """The same sentences with ids that are places in `used`."""
+        out = copy.copy(self)
+        out.ids = np.searchsorted(used, self.ids)
+        return out
+
+
+class SharedBatch(Batch):
+    """Sentences whose tokens hold the features of their word by reference: these are summed once a distinct word."""
+
+    def __init__(self, lengths: np.ndarray, near: tuple[np.ndarray, np.ndarray], word: np.ndarray, own: tuple[np.ndarray, np.ndarray], labels: np.ndarray | None = None):
+        """near: ids and count a token; word: a number a token; own: ids and count a word. Tokens stand sentence by sentence."""
+        order = np.argsort(lengths, kind="stable")
+        self.order = order[lengths[order] > 0].tolist()
+        starts = np.cumsum(lengths) - lengths
+        sizes = lengths[self.order]
+        token = np.repeat(starts[self.order] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())
+        ids, counts = near
+        begin, kept = np.cumsum(counts) - counts, counts[token]
+        self.ids = ids[np.repeat(begin[token] - (np.cumsum(kept) - kept), kept) + np.arange(kept.sum())]
+        self.owner, self.tokens, self.token = np.repeat(np.arange(len(token)), kept), len(token), token
+        self.word, self.own, self.own_of, self.words = word[token], own[0], np.repeat(np.arange(len(own[1])), own[1]), len(own[1])
+        self.y = None if labels is None else labels[token]
+        values, first, times = np.unique(sizes, return_index=True, return_counts=True)
+        self.groups = [(int(sizes[:k].sum()), int(n), int(v)) for v, k, n in zip(values, first, times, strict=True)]
+
+    def emissions(self, w: np.ndarray) -> np.ndarray:
+        shared = np.stack([np.bincount(self.own_of, w[self.own, y], self.words) for y in range(LABELS)], 1)
+        return super().emissions(w) + shared[self.word]
+
+    def gradient(self, rest: np.ndarray, size: int) -> np.ndarray:
+        shared = [np.bincount(self.word, rest[:, y], self.words)[self.own_of] for y in range(LABELS)]
+        return super().gradient(rest, size) + np.stack([np.bincount(self.own, shared[y], size) for y in range(LABELS)], 1)
+
+    def used(self) -> np.ndarray:
+        held = np.zeros(self.words, bool)
+        held[self.word] = True
+        return np.unique(np.concatenate([self.ids, self.own[held[self.own_of]]]))
+
+    def renumbered(self, used: np.ndarray) -> SharedBatch:
+        out = super().renumbered(used)
+        keep = np.isin(self.own, used)
+        out.own, out.own_of = np.searchsorted(used, self.own[keep]), self.own_of[keep]
+        return out
+
 
 def lse(x: np.ndarray, axis: int) -> np.ndarray:
     top = x.max(axis=axis, keepdims=True)
@@ -73,8 +127,7 @@ def loss_and_gradient(batch: Batch, w: np.ndarray, trans: np.ndarray) -> tuple[f
         g_trans += pair
         np.add.at(g_trans, (y[:, :-1].ravel(), y[:, 1:].ravel()), -1.0)
     rest[np.arange(batch.tokens), batch.y] -= 1.0
-    g = np.stack([np.bincount(batch.ids, rest[batch.owner, y], len(w)) for y in range(LABELS)], 1)
-    return float(loss), g, g_trans
+    return float(loss), batch.gradient(rest, len(w)), g_trans
 
 
 def lbfgs(objective, x: np.ndarray, most: int = 60, tol: float = 1e-4, memory: int = 6) -> tuple[np.ndarray, float]:
@@ -111,18 +164,17 @@ def lbfgs(objective, x: np.ndarray, most: int = 60, tol: float = 1e-4, memory: i
     return x, value
 
 
-def fit(batch: Batch, size: int, l2: float = 1.0, most: int = 60, tol: float = 1e-4) -> tuple[np.ndarray, np.ndarray]:
-    """Weights (size, L) and transitions (L, L) of least penalised loss."""
-    used = np.unique(batch.ids)
-    small = Batch.__new__(Batch)
-    small.__dict__ = {**batch.__dict__, "ids": np.searchsorted(used, batch.ids)}
+def fit(batch: Batch, size: int, l2: float = 1.0, most: int = 60, tol: float = 1e-4, start: tuple[np.ndarray, np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Weights (size, L) and transitions (L, L) of least penalised loss; the search may start from another model's."""
+    used = batch.used()
+    small = batch.renumbered(used)
     n = len(used) * LABELS
 
     def objective(x: np.ndarray) -> tuple[float, np.ndarray]:
         loss, g, g_trans = loss_and_gradient(small, x[:n].reshape(-1, LABELS), x[n:].reshape(LABELS, LABELS))
         return loss + l2 / 2 * float(x @ x), np.r_[g.ravel(), g_trans.ravel()] + l2 * x
 
-    x, _ = lbfgs(objective, np.zeros(n + LABELS * LABELS), most, tol)
+    x, _ = lbfgs(objective, np.zeros(n + LABELS * LABELS) if start is None else np.r_[start[0][used].ravel(), start[1].ravel()], most, tol)
     w = np.zeros((size, LABELS))
     w[used] = x[:n].reshape(-1, LABELS)
     return w, x[n:].reshape(LABELS, LABELS)

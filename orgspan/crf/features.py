@@ -43,6 +43,33 @@ def context(group: str, values: Column, i: Column, reach: int) -> Column:
     return F.array(*[F.concat(F.lit(f"{group}[{k}]="), at(values, i, k)) for k in range(-reach, reach + 1)])
 
 
+def own(word: Column, spec: FeatureSpec) -> Column:
+    """The features of a token that its word alone decides."""
+    parts = [F.array(F.concat(F.lit("w[0]="), word), F.concat(F.lit("s[0]="), shape(word)))]
+    if 0 in spec.prefixes:
+        parts.append(prefixes(word, 0))
+    if 0 in spec.suffixes:
+        parts.append(suffixes(word, 0))
+    if spec.ngrams:
+        parts.append(char_ngrams_all(word, spec.max_ngram))
+    if spec.token_type:
+        parts.append(F.array(F.concat(F.lit("tt[0]="), token_type(word))))
+    return F.concat(*parts)
+
+
+def near(tokens: Column, shapes: Column, spec: FeatureSpec) -> Column:
+    """The other features of every token: those of its neighbours, and the bias."""
+    def of(i: Column) -> Column:
+        parts = [F.array(F.lit("bias"))]
+        for group, values, reach in (("w", tokens, spec.words), ("s", shapes, spec.shapes)):
+            parts.append(F.array(*[F.concat(F.lit(f"{group}[{k}]="), at(values, i, k)) for k in range(-reach, reach + 1) if k]).cast("array<string>"))
+        parts += [prefixes(at(tokens, i, k), k) for k in spec.prefixes if k] + [suffixes(at(tokens, i, k), k) for k in spec.suffixes if k]
+        return F.concat(*parts)
+
+    places = F.when(F.size(tokens) > 0, F.sequence(F.lit(0), F.size(tokens) - 1)).otherwise(F.array().cast("array<int>"))
+    return F.transform(places, of)
+
+
 def prefixes(word: Column, k: int, most: int | None = None) -> Column:
     n = F.length(word) if most is None else F.least(F.length(word), F.lit(most))
     return F.transform(F.sequence(F.lit(1), n), lambda m: F.concat(F.lit(f"pr[{k}]="), F.substring(word, F.lit(1), m)))
@@ -94,9 +121,13 @@ def build(sentences: DataFrame, spec: FeatureSpec = BASE) -> DataFrame:
     return held.withColumn("feats", F.transform(places, of)).drop("_shape", "_coll")
 
 
-def hashed(features: DataFrame, bits: int = 18) -> DataFrame:
+def id_of(feature: Column, bits: int) -> Column:
+    return F.pmod(F.xxhash64(feature), F.lit(1 << bits)).cast("int")
+
+
+def hashed(features: DataFrame, bits: int = 22) -> DataFrame:
     """features with ids: each token's feature strings as ids below 2^bits, by hash, without a vocabulary."""
-    return features.withColumn("ids", F.transform("feats", lambda fs: F.transform(fs, lambda f: F.pmod(F.xxhash64(f), F.lit(1 << bits)).cast("int")))).drop("feats")
+    return features.withColumn("ids", F.transform("feats", lambda fs: F.transform(fs, lambda f: id_of(f, bits)))).drop("feats")
 
 
 def vocabulary(features: DataFrame, min_count: int = 1) -> DataFrame:

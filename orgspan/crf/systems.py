@@ -38,7 +38,7 @@ def mentions(predicted: DataFrame) -> DataFrame:
     return predicted.select("doc_id", "sent_no", F.inline(spans(F.col("labels"))))
 
 
-def cross_validated(sentences: DataFrame, folds: DataFrame, k: int = 10, spec: FeatureSpec = BASE, bits: int = 18, l2: float = 1.0, most: int = 60) -> DataFrame:
+def cross_validated(sentences: DataFrame, folds: DataFrame, k: int = 10, spec: FeatureSpec = BASE, bits: int = 22, l2: float = 1.0, most: int = 60) -> DataFrame:
     """(doc_id, sent_no, fold, labels): every sentence labelled by the model trained on the other folds.
 
     sentences: (doc_id, sent_no, tokens, labels, and in_list where the spec marks lists); folds: (doc_id, fold 1..k).
@@ -81,14 +81,14 @@ def sample(sentences: DataFrame, most: int) -> DataFrame:
     return sentences.join(F.broadcast(sentences.sparkSession.createDataFrame(drawn, "doc_id long")), "doc_id", "left_semi")
 
 
-def train(sentences: DataFrame, spec: FeatureSpec = BASE, bits: int = 18, l2: float = 1.0, most: int = 60, max_sentences: int = 200_000) -> tuple[np.ndarray, np.ndarray]:
+def train(sentences: DataFrame, spec: FeatureSpec = BASE, bits: int = 22, l2: float = 1.0, most: int = 60, max_sentences: int = 200_000) -> tuple[np.ndarray, np.ndarray]:
     """The model of one annotated sample; of more than max_sentences sentences, documents are drawn by hash."""
     rows = hashed(build(sample(sentences, max_sentences), spec), bits).select("doc_id", "sent_no", "ids", "labels").collect()
     rows.sort(key=lambda r: (r.doc_id, r.sent_no))
     return core.fit(core.Batch([r.ids for r in rows], [r.labels for r in rows]), 1 << bits, l2, most)
 
 
-def extract(sentences: DataFrame, model: tuple[np.ndarray, np.ndarray], spec: FeatureSpec = BASE, bits: int = 18) -> DataFrame:
+def extract(sentences: DataFrame, model: tuple[np.ndarray, np.ndarray], spec: FeatureSpec = BASE, bits: int = 22) -> DataFrame:
     """(doc_id, sent_no, start, len, confidence): mentions of a corpus; one map pass, weights by broadcast (2^bits rows)."""
     held = sentences.sparkSession.sparkContext.broadcast(model)
     schema = pa.schema([("doc_id", pa.int64()), ("sent_no", pa.int32()), ("start", pa.int32()), ("len", pa.int32()), ("confidence", pa.float64())])

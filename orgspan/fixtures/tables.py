@@ -64,14 +64,17 @@ def _run(spark: SparkSession, sf_dir: str, text: str) -> DataFrame:
     tables = _views(spark, sf_dir, "supplier customer nation region part")
     for name in tables:
         text = text.replace(f"from {name} ", f"from {{{name}}} ").replace(f"join {name} ", f"join {{{name}}} ").replace(f"from {name})", f"from {{{name}}})")
-    return _cut(spark.sql(text, **tables))
+    return cut(spark.sql(text, **tables))
 
 
-def _cut(df: DataFrame) -> DataFrame:
+def cut(df: DataFrame) -> DataFrame:
     """The rows behind a checkpoint: the long expressions of the fixture would otherwise be copied into every plan."""
     context = df.sparkSession.sparkContext
     if not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="orgspan-"))
+        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if named is None and not context.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="orgspan-"))
     return df.checkpoint(eager=True)
 
 

@@ -7,11 +7,10 @@ from pyspark.sql import functions as F
 
 from orgspan.crf import features, systems
 from orgspan.evaluation import score
-from orgspan.fixtures import gold, tables as fixture
-from orgspan.match import scan
-from orgspan.names import aliases, dictionary
-from orgspan.queries.reference import _SENT, _SHAPE, _TOK, GRID, docs, grid_mentions
-from orgspan.text import stem_de, tokens
+from orgspan.fixtures import gold
+from orgspan.queries import experiments
+from orgspan.queries.reference import _SENT, _SHAPE, _TOK, docs
+from orgspan.text import tokens
 
 
 def _counts(make):
@@ -48,31 +47,12 @@ def _system(spec, name):
     return run
 
 
-def crf_grid(spark: SparkSession, sf_dir: str, jobs: tuple[tuple[str, str], ...]) -> DataFrame:
-    """The CRF with the mark of each (list, variant), mean scores over ten folds."""
-    sents, truth, fold = _annotated(spark, sf_dir)
-    named = fixture.lists(spark, sf_dir)
-    everything = dictionary.union_dictionary(named).select("source", "name_id", "official")
-    forms = aliases.expand(named.unionByName(everything)).persist()
-    stemmed = sents.withColumn("stems", F.transform("tokens", stem_de.stem)).persist()
-    out = None
-    for source, variant in jobs:
-        marked = scan.marks(sents, grid_mentions(stemmed, forms, truth, source, variant))
-        rows = _scored(systems.cross_validated(marked, fold, spec=features.WITH_LIST), truth, fold, source, variant)
-        out = rows if out is None else out.unionByName(rows)
-    return out
-
-
 def w_crf_list(spark, sf_dir):
-    return crf_grid(spark, sf_dir, (("ENC", "alias"),))
+    return experiments.crf_rows(spark, sf_dir, [("ENC", "alias")])
 
 
 def w_crf_gold(spark, sf_dir):
-    return crf_grid(spark, sf_dir, (("GOLD", "base"),))
-
-
-def w_crf_grid(spark, sf_dir):
-    return crf_grid(spark, sf_dir, GRID)
+    return experiments.crf_rows(spark, sf_dir, [("GOLD", "base")])
 
 
 def w_extract_all(spark, sf_dir):
@@ -98,7 +78,6 @@ ALL = {
     "w_crf_gp": (_system(features.GENERAL, "crf_gp"), None),
     "w_crf_list": (w_crf_list, None),
     "w_crf_gold": (w_crf_gold, None),
-    "w_crf_grid": (w_crf_grid, None),
     "w_extract_all": (w_extract_all, None),
 }
 

@@ -5,12 +5,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orgspan.evaluation import score, tables
-from orgspan.fixtures import gold, tables as fixture
+from orgspan.evaluation import tables
+from orgspan.fixtures import tables as fixture
 from orgspan.match import scan
 from orgspan.names import aliases, dictionary
 from orgspan.similarity import overlap
-from orgspan.text import stem_de, tokens
+from orgspan.text import tokens
 
 _TOK = tokens.STYLES["word_punct"]
 _END = tokens.SENTENCE_END
@@ -68,11 +68,6 @@ def q_alias_ladder(spark, sf_dir):
     return aliases.expand(fixture.lists(spark, sf_dir)).where("not stemmed").select("source", "name_id", "step", "form")
 
 
-def q_alias_counts(spark, sf_dir):
-    forms = aliases.expand(fixture.lists(spark, sf_dir)).groupBy("source", "name_id", "official").agg(F.count("*").alias("forms"))
-    return forms.groupBy("source", "forms").agg(F.count("*").alias("n"))
-
-
 def q_automaton_edges(spark, sf_dir):
     forms = aliases.variant(aliases.expand(fixture.lists(spark, sf_dir)), "base")
     return scan.automaton(forms)
@@ -134,14 +129,6 @@ def q_transitions(spark, sf_dir):
     return tables.transitions(tables.published(spark))
 
 
-def q_gold_stats(spark, sf_dir):
-    return gold.planted(spark, sf_dir).groupBy("mention_kind").agg(F.count("*").alias("n"), F.sum((F.col("m_len") > 0).cast("long")).alias("n_gold"))
-
-
-def q_folds(spark, sf_dir):
-    return score.folds(gold.mentions(gold.planted(spark, sf_dir)))
-
-
 #: Every list with its official names, its aliases and its aliases with stems; the list of the true mentions as it is and with stems.
 GRID = (*((s, v) for s in ("GAZ", "LEI", "LEI_DE", "ENC", "DIR", "ALL") for v in ("base", "alias", "alias_stem")), ("GOLD", "base"), ("GOLD", "stem"))
 
@@ -155,23 +142,6 @@ def grid_mentions(sents: DataFrame, forms: DataFrame, truth: DataFrame, source:
     return (scan.longest_stemmed if variant in ("alias_stem", "stem") else scan.longest)(sents, held)
 
 
-def list_only_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every list and variant as a recogniser of its own, scored by exact span over ten folds."""
-    planted = gold.planted(spark, sf_dir).persist()
-    truth = gold.mentions(planted).persist()
-    fold = score.folds(truth).persist()
-    sents = planted.select("doc_id", "sent_no", "tokens").join(fold.select("doc_id"), "doc_id", "left_semi").withColumn("stems", F.transform("tokens", stem_de.stem)).persist()
-    named = fixture.lists(spark, sf_dir)
-    everything = dictionary.union_dictionary(named).select("source", "name_id", "official")
-    forms = aliases.expand(named.unionByName(everything)).persist()
-    out = None
-    for source, name in GRID:
-        counts = score.confusion(grid_mentions(sents, forms, truth, source, name), truth, ["fold"], fold)
-        rows = score.macro(score.prf(counts), []).select(F.lit(source).alias("list"), F.lit(name).alias("variant"), "p", "r", "f1")
-        out = rows if out is None else out.unionByName(rows)
-    return out
-
-
 _WALK = """
 best as (select doc_id, sent_no, start, max(len) as len from cands group by all),
 walk as (select doc_id, sent_no, start, len from (select *, row_number() over (partition by doc_id, sent_no order by start) as k from best) where k = 1
@@ -227,7 +197,6 @@ ALL = {
     "q_dict_all_set": (q_dict_all_set, f"with {_L} select distinct official from lists"),
     "q_dict_all_bag": (q_dict_all_bag, f"with {_L} select official, count(*) as n from lists group by official"),
     "q_alias_ladder": (q_alias_ladder, f"with {_LADDER} select source, name_id, step, form from forms"),
-    "q_alias_counts": (q_alias_counts, None),
     "q_automaton_edges": (q_automaton_edges, f"with {_L}, f as (select distinct regexp_extract_all(trim(official), '{_TOK}') as t from lists), s as (select t, unnest(range(1, len(t) + 1)) as n from f) select array_to_string(t[1 : n - 1], ' ') as node, t[n] as token, array_to_string(t[1 : n], ' ') as child, bool_or(n = len(t)) as final from s group by 1, 2, 3"),
     "q_scan_candidates": (q_scan_candidates, f"with {_CANDS} select doc_id, sent_no, start, len from cands"),
     "q_benchmark_scan": (q_benchmark_scan, f"with recursive {_CANDS}, {_WALK} select doc_id, sent_no, start, len from walk"),
@@ -241,9 +210,6 @@ ALL = {
     "q_theta_sweep": (q_theta_sweep, f"with {_L}, {_GRAMS}, t as (select unnest([70, 75, 80, 85, 90, 95]) as theta) select cast(theta as int) as theta, count(*) filter (where shared / sqrt(na * nb) >= theta / 100 - 1e-12) as n_pairs from t, cos where 10000 * shared * shared >= 4900 * na * nb group by theta"),
     "q_variant_means": (q_variant_means, f"with {_PUB} select variant, round(avg(p), 4) as p, round(avg(r), 4) as r, round(avg(f1), 4) as f1, round(avg(crf_p), 4) as crf_p, round(avg(crf_r), 4) as crf_r, round(avg(crf_f1), 4) as crf_f1 from pub where list <> 'NONE' group by variant"),
     "q_transitions": (q_transitions, f"with {_PUB}, l as (select case when list = 'NONE' then 'none' else variant end as v, avg(crf_p) as p, avg(crf_r) as r, avg(crf_f1) as f1 from pub group by 1), s as (select * from (values ('none', 'base'), ('base', 'alias'), ('alias', 'alias_stem')) t(a, b)) select a as from_variant, b as to_variant, round(y.p - x.p, 4) as d_p, round(y.r - x.r, 4) as d_r, round(y.f1 - x.f1, 4) as d_f1 from s join l x on x.v = a join l y on y.v = b"),
-    "q_gold_stats": (q_gold_stats, None),
-    "q_folds": (q_folds, None),
-    "q_list_only_grid": (list_only_grid, None),
 }
 
 

@@ -72,3 +72,39 @@ def test_training_beyond_the_bound_draws_documents(spark):
     model = systems.train(sents, bits=10, most=5, max_sentences=15)
     found = systems.extract(sents, model, bits=10).select("doc_id").distinct().count()
     assert found == 20
+
+
+def test_shared_words_change_nothing():
+    rng = np.random.default_rng(4)
+    words = [[int(i) for i in rng.integers(0, 30, 4)] for _ in range(6)]
+    lengths = np.array([3, 1, 0, 4, 3])
+    token_words = rng.integers(0, 6, lengths.sum())
+    near = [[int(i) for i in rng.integers(30, 40, rng.integers(0, 3))] for _ in range(lengths.sum())]
+    labels = rng.integers(0, 2, lengths.sum())
+    ends = np.cumsum(lengths)
+    sents = [[near[t] + words[token_words[t]] for t in range(e - n, e)] for n, e in zip(lengths, ends)]
+    plain = core.Batch(sents, [labels[e - n : e].tolist() for n, e in zip(lengths, ends)])
+    flat = lambda rows: (np.array([i for r in rows for i in r], np.int64), np.array([len(r) for r in rows]))
+    shared = core.SharedBatch(lengths, flat(near), token_words, flat(words), labels)
+    w, trans = rng.normal(size=(40, 2)), rng.normal(size=(2, 2))
+    a, b = core.loss_and_gradient(plain, w, trans), core.loss_and_gradient(shared, w, trans)
+    assert abs(a[0] - b[0]) < 1e-9 and np.allclose(a[1], b[1]) and np.allclose(a[2], b[2])
+    assert dict(zip(plain.order, core.viterbi(plain, w, trans))) == dict(zip(shared.order, core.viterbi(shared, w, trans)))
+    x, y = core.fit(plain, 40), core.fit(shared, 40)
+    assert np.allclose(x[0], y[0], atol=1e-6) and np.allclose(x[1], y[1], atol=1e-6)
+
+
+def test_grid_of_systems_learns_marks_and_counts_empty_ones(spark):
+    from orgspan.crf import grid
+
+    names = ["Nordo", "Vexla", "Tamil", "Quido"]
+    rows = [(d, s, ["die", names[(d + s) % 4], "kauft", "ein"] if (d + s) % 2 else ["der", "Wind", "kauft", "ein"], [0, (d + s) % 2, 0, 0]) for d in range(20) for s in range(3)]
+    sents = spark.createDataFrame(rows, "doc_id long, sent_no int, tokens array<string>, labels array<int>")
+    folds = spark.createDataFrame([(d, d % 4 + 1) for d in range(20)], "doc_id long, fold int")
+    marks = spark.createDataFrame([("L", "base", d, s, 1, 1) for d, s, _, y in rows if y[1]], "source string, variant string, doc_id long, sent_no int, start int, len int")
+    found = grid.cross_validated(sents, folds, marks, [("NONE", "base"), ("L", "base"), ("M", "base")], bits=12, together=2)
+    got = {}
+    for r in found.collect():
+        got.setdefault(r.source, set()).add((r.doc_id, r.sent_no, r.start, r.len))
+    want = {(d, s, 1, 1) for d, s, _, y in rows if y[1]}
+    assert got["L"] == want and got["NONE"] == got["M"] == want

@@ -56,15 +56,19 @@ def test_benchmark_scan_of_every_length(spark, tmp_path):
 
 
 def test_grid_has_every_row_and_stems_match_inflected_text(spark):
-    from orgspan.queries import recogniser, reference
+    from orgspan.match import lists
+    from orgspan.queries import reference
 
-    assert len(set(reference.GRID)) == 20 and recogniser.GRID is reference.GRID
+    assert len(set(reference.GRID)) == 20
     text = "die Deutschen Bank und die Deutsche Bank".split()
     sents = spark.createDataFrame([(1, 0, text)], "doc_id long, sent_no int, tokens array<string>").withColumn("stems", F.transform("tokens", stem_de.stem))
     names = spark.createDataFrame([("ENC", 1, "Deutsche Bank AG"), ("ENC", 2, "Deutsche Bank")], "source string, name_id int, official string")
     forms, truth = aliases.expand(names), spark.createDataFrame([("Deutsche Bank",)], "surface string")
-    found = {(s, v): sorted(r.start for r in reference.grid_mentions(sents, forms, truth, s, v).collect()) for s, v in (("ENC", "alias"), ("ENC", "alias_stem"), ("GOLD", "base"), ("GOLD", "stem"))}
-    assert found == {("ENC", "alias"): [5], ("ENC", "alias_stem"): [1, 5], ("GOLD", "base"): [5], ("GOLD", "stem"): [1, 5]}
+    want = {("ENC", "alias"): [5], ("ENC", "alias_stem"): [1, 5], ("GOLD", "base"): [5], ("GOLD", "stem"): [1, 5]}
+    found = {(s, v): sorted(r.start for r in reference.grid_mentions(sents, forms, truth, s, v).collect()) for s, v in want}
+    assert found == want  # list by list, and all at once
+    rows = lists.mentions(sents, lists.tagged(forms, truth)).collect()
+    assert {k: sorted(r.start for r in rows if (r.source, r.variant) == k) for k in want} == want
 
 
 def test_fuzzy_plans_agree(spark):
