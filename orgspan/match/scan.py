@@ -76,7 +76,22 @@ def longest_stemmed(sentences: DataFrame, forms: DataFrame, form_col: str = "for
     return grouped.select("doc_id", "sent_no", F.inline(greedy(F.col("found"))))
 
 
+def walk_with_words(sentences: DataFrame, forms: DataFrame, form_col: str = "form", max_forms: int = MAX_FORMS) -> DataFrame:
+    """longest by a broadcast, with the words of each mention as surface; a map, so that streams can use it."""
+    held = tokenised(forms, form_col).select("form_tokens").limit(max_forms + 1).collect()
+    if len(held) > max_forms:
+        raise ValueError(f"more than {max_forms} forms")
+    words = F.array_join(F.slice("tokens", F.col("m.start") + 1, F.col("m.len")), " ")
+    found = sentences.withColumn("m", _trie(sentences, [r.form_tokens for r in held])("tokens"))
+    return found.select("doc_id", "sent_no", "tokens", F.explode("m").alias("m")).select("doc_id", "sent_no", "m.start", "m.len", words.alias("surface"))
+
+
 def _walk(sentences: DataFrame, forms: list[list[str]]) -> DataFrame:
+    return sentences.select("doc_id", "sent_no", _trie(sentences, forms)("tokens").alias("m")).select("doc_id", "sent_no", F.inline("m"))
+
+
+def _trie(sentences: DataFrame, forms: list[list[str]]):
+    """A function of tokens: the mentions by a trie of the forms."""
     held = sentences.sparkSession.sparkContext.broadcast(forms)
 
     def walk(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
@@ -89,8 +104,7 @@ def _walk(sentences: DataFrame, forms: list[list[str]]) -> DataFrame:
         for batch in batches:
             yield pa.array([_mentions(root, tokens or []) for tokens in batch.to_pylist()], pa.list_(pa.struct([("start", pa.int32()), ("len", pa.int32())])))
 
-    udf = F.arrow_udf(walk, MATCH).asNondeterministic()
-    return sentences.select("doc_id", "sent_no", udf("tokens").alias("m")).select("doc_id", "sent_no", F.inline("m"))
+    return F.arrow_udf(walk, MATCH).asNondeterministic()
 
 
 def _mentions(root: dict, tokens: list[str]) -> list[dict]:

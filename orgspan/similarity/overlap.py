@@ -70,3 +70,19 @@ def with_ratio(matched: DataFrame, lists: DataFrame) -> DataFrame:
     sizes = lists.select("source", "official").distinct().groupBy("source").agg(F.count("*").alias("n"))
     out = matched.join(sizes.select(F.col("source").alias("x"), F.col("n").alias("n_x")), "x").join(sizes.select(F.col("source").alias("y"), F.col("n").alias("n_y")), "y")
     return out.withColumn("ratio", F.round(F.col("matched") / (F.col("n_x") + F.col("n_y") - F.col("matched")), 6))
+
+
+def lsh_pairs(names: DataFrame, percent: int = 80, bands: int = 24, rows: int = 2, name_col: str = "official") -> DataFrame:
+    """fuzzy_pairs by bands of min-hashes and an exact check: a pair is lost with a chance of (1 - j^rows)^bands, j its Jaccard similarity.
+
+    A cosine of 0.8 leaves a Jaccard similarity of 0.64 at least: 6e-6 with the numbers given.
+    """
+    sets = names.select(F.col(name_col).alias("name")).where("name <> ''").distinct().withColumn("grams", trigrams(F.col("name")))
+    least = lambda seed: F.array_min(F.transform("grams", lambda g: F.xxhash64(g, F.lit(seed))))
+    keys = F.array(*[F.xxhash64(F.lit(b), *[least(b * rows + r) for r in range(rows)]) for b in range(bands)])
+    held = sets.select("name", F.size("grams").cast("long").alias("n"), F.explode(keys).alias("key"))
+    a, b = held.select(F.col("name").alias("a"), F.col("n").alias("na"), "key"), held.select(F.col("name").alias("b"), F.col("n").alias("nb"), "key")
+    bound = (10_000 * F.least("na", "nb") >= percent * percent * F.greatest("na", "nb")) & (F.col("a") < F.col("b"))
+    pairs = a.join(b, "key").where(bound).select("a", "b", "na", "nb").distinct()
+    both = F.size(F.array_intersect(trigrams(F.col("a")), trigrams(F.col("b")))).cast("long")
+    return pairs.withColumn("both", both).where(10_000 * F.col("both") * F.col("both") >= percent * percent * F.col("na") * F.col("nb")).select("a", "b", measure(F.col("both"), F.col("na"), F.col("nb"), "cosine").alias("cosine"))

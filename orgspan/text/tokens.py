@@ -43,3 +43,13 @@ def token_type(token: Column) -> Column:
         .when(upper | lower, "MIXED")
         .otherwise("PUNCT")
     )
+
+
+def offsets(text: Column, style: str = "word_punct") -> Column:
+    """The place of every token's first character in a sentence, from 0: what lies between tokens and the tokens before, in length."""
+    gaps = F.transform(F.split(text, STYLES[style], -1), F.length)
+    before = F.concat(F.array(F.lit(0)), F.transform(tokenize(text, style), F.length))
+    # the gap before each token, behind the token before it; the last step leads to the end
+    steps = F.zip_with(gaps, before, lambda gap, size: gap + size)
+    places = F.aggregate(steps, F.array().cast("array<int>"), lambda acc, x: F.concat(acc, F.array(F.coalesce(F.try_element_at(acc, F.lit(-1)), F.lit(0)) + x)))
+    return F.slice(places, F.lit(1), F.size(places) - 1)
