@@ -2,6 +2,7 @@ import duckdb
 import pytest
 
 from orgspan.fixtures import tables
+from orgspan.names import aliases
 
 
 @pytest.fixture(scope="module")
@@ -50,3 +51,13 @@ def test_numbers_follow_the_order_over_several_ranges(spark):
     found = sorted(map(tuple, held.collect()))
     assert total == 1000 and [place for _, place in found] == list(range(1, 1001))
     assert tables.numbered(rows.limit(0), "k")[1] == 0
+
+
+def test_a_ladder_without_stems_works_no_step_out_twice(spark):
+    names = spark.createDataFrame([(1, "Nordlicht GmbH & Co. KG Europe"), (2, "BORKAL™ AG"), (3, " ")], "id int, official string")
+    full = sorted(map(tuple, aliases.expand(names).where("not stemmed").collect()))
+    slim = aliases.expand(names, stems=False)
+    assert sorted(map(tuple, slim.collect())) == full
+    plan = slim._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("UG \\(haftungsbeschränkt\\)") <= 4  # the first step holds it twice
+    assert sorted(map(tuple, aliases.expand(names, steps=0, stems=False).collect())) == [r for r in full if r[2] == 0]
