@@ -53,6 +53,8 @@ PIECES = "key long, chunk long, id long, places binary, piece binary"
 _TABLE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 _BASE = 0xD6E8FEB86659FD93
 _BLOCK = 1 << 20  # places in a block and a segment have 21 bits
+#: Bytes of text a range of entries or of anchors stands for, about: what a task holds of one does not grow with the corpus.
+RANGE_BYTES = 16_000_000
 #: Rows of a chunk, by the most bytes of a text: a chunk has about 64 MB at most, or is one text.
 CHUNK_ROWS = {16 << 10: 4096, 256 << 10: 256, 4 << 20: 16}
 
@@ -426,15 +428,22 @@ def chunk_of(body: Column) -> Column:
     return chunk
 
 
+def ranges_of(texts: DataFrame, least: int) -> int:
+    """Ranges of hashes: one for each RANGE_BYTES of text, and no fewer than `least`; a task takes them one after the other."""
+    total = texts.agg(F.coalesce(F.sum(F.length("body").cast("long")), F.lit(0))).first()[0]
+    return max(least, -(-total // RANGE_BYTES))
+
+
 def dedup_substrings(docs: DataFrame, length: int = 50, gram: int = 24, every: int = 64, id_col: str = "doc_id", text_col: str = "text", out: str = "_kept", most_pieces: int = 65_536, slice_bytes: int = 4_000_000) -> DataFrame:
     """docs with a column `out`: the bytes that stay, how many there were, how many went, in how many runs. length is 24 or more."""
     spark = docs.sparkSession
-    ranges = shuffle_partitions(spark)
     rows = docs.select(packed(docs).alias("row"), id_of(id_col).alias("id"))
     body = F.coalesce(F.col(f"row.{quoted(text_col)}").cast("binary"), F.lit(bytearray()))
     table = bucketed(rows.withColumns({"chunk": chunk_of(body), "at": F.monotonically_increasing_id()}), "chunk")
     texts = table.select("chunk", "at", "id", body.alias("body"))
 
+    ranges = ranges_of(texts, shuffle_partitions(spark))
+
     def chunk(rows: pa.Table) -> Chunk:
         return Chunk(rows, length, gram, every, ranges)
 

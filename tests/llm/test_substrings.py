@@ -85,3 +85,17 @@ def test_suffix_ranks_follow_the_order_of_bytes():
     strings = [text[p : p + 50].tobytes() for p in range(len(ranks))]
     order = sorted(set(strings))
     assert ranks.tolist() == [order.index(s) for s in strings]
+
+
+def test_ranges_grow_with_the_corpus_and_change_no_result(spark, monkeypatch):
+    rows = cases(9)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    monkeypatch.setattr(substring_dedup, "RANGE_BYTES", 3000)
+    held = []
+    plain = substring_dedup.ranges_of
+    monkeypatch.setattr(substring_dedup, "ranges_of", lambda texts, least: held.append(plain(texts, least)) or held[-1])
+    found = {r.doc_id: (bytes(r._kept.kept), r._kept.bytes, r._kept.removed, r._kept.spans) for r in substring_dedup.dedup_substrings(df).collect()}
+    assert found == brute(rows)
+    total = sum(len((text or "").encode()) for _, text in rows)
+    assert held == [-(-total // 3000)] and held[0] > 4  # of 4 shuffle partitions
+    assert plain(df.limit(0).selectExpr("cast(text as binary) as body"), 4) == 4
