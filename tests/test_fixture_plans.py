@@ -2,6 +2,7 @@ import duckdb
 import pytest
 
 from orgspan.fixtures import gold, tables
+from orgspan.match import scan
 from orgspan.names import aliases
 
 
@@ -68,3 +69,15 @@ def test_a_ladder_without_stems_works_no_step_out_twice(spark):
     plan = slim._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("UG \\(haftungsbeschränkt\\)") <= 4  # the first step holds it twice
     assert sorted(map(tuple, aliases.expand(names, steps=0, stems=False).collect())) == [r for r in full if r[2] == 0]
+
+
+def test_join_plan_shuffles_no_sentence_with_its_places(spark, monkeypatch):
+    rows = [(1, 0, "die Nord Bank Leasing und Nord Bank".split()), (1, 1, ["Bank"]), (None, 0, "Nord Bank".split()), (3, 0, []), (4, 0, None)]
+    sents = spark.createDataFrame(rows, "doc_id long, sent_no int, tokens array<string>")
+    forms = spark.createDataFrame([("Nord Bank",), ("Nord Bank Leasing",), ("Bank",), ("fehlt hier",)], "form string")
+    want = [("1", 0, 1, 2), ("1", 0, 1, 3), ("1", 0, 2, 1), ("1", 0, 5, 2), ("1", 0, 6, 1), ("1", 1, 0, 1), ("None", 0, 0, 2), ("None", 0, 1, 1)]
+    for most in (200_000, 0):
+        monkeypatch.setattr(scan, "MAX_FORMS", most)
+        found = scan.candidates(sents, forms)
+        assert sorted((str(r.doc_id), r.sent_no, r.start, r.len) for r in found.collect()) == want
+        assert ("strategy=broadcast" in found._jdf.queryExecution().optimizedPlan().toString()) == (most > 0)
