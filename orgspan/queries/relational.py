@@ -18,7 +18,7 @@ def _events(spark, sf_dir):
 
 
 def _names(spark, sf_dir, source=None):
-    return fixture.entries(spark, sf_dir) if source is None else fixture.lists(spark, sf_dir).where(F.col("source") == source).select("official").distinct()
+    return fixture.entries(spark, sf_dir) if source is None else fixture.entries(spark, sf_dir, source).select("official").distinct()
 
 
 def q_filter_junk(spark, sf_dir):
