@@ -37,8 +37,18 @@ def _doc_labels(hint):
     return run
 
 
+def _two(spark, sf_dir, *sources):
+    """The distinct names of two lists from one set of companies, whose shuffle both sides read."""
+    held = fixture.entries(spark, sf_dir, *sources)
+    return [held.where(F.col("source") == s).select("official").distinct() for s in sources]
+
+
 def _partner(kind):
-    return lambda spark, sf_dir: _names(spark, sf_dir, "GAZ").join(_names(spark, sf_dir, "DIR"), "official", kind)
+    def run(spark, sf_dir):
+        register, other = _two(spark, sf_dir, "GAZ", "DIR")
+        return register.join(other, "official", kind)
+
+    return run
 
 
 def q_join_asof(spark, sf_dir):
