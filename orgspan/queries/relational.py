@@ -88,7 +88,11 @@ def q_overlap_pivot(spark, sf_dir):
 
 
 def _sets(op):
-    return lambda spark, sf_dir: getattr(_names(spark, sf_dir, "GAZ"), op)(_names(spark, sf_dir, "LEI")).distinct()
+    def run(spark, sf_dir):
+        register, other = _two(spark, sf_dir, "GAZ", "LEI")
+        return getattr(register, op)(other).distinct()
+
+    return run
 
 
 def q_fn_string(spark, sf_dir):
