@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from orgspan.names.aliases import COUNTRIES, LEGAL_FORMS
@@ -20,10 +20,19 @@ def part_type(token: Column, place: Column) -> Column:
     return F.when(token.rlike(LEGAL_TOKEN), "legal").when(token.rlike(PLACE_TOKEN), "place").when(token.rlike(JOINER), "joiner").when((place == 0) & token.rlike(GIVEN), "person").when(token.rlike(r"^\p{N}+$"), "number").otherwise("core")
 
 
+def _words(name: Column) -> Column:
+    return F.filter(F.split(name, " "), lambda w: w != "")
+
+
 def segment(name: Column) -> Column:
     """Structs (part, type) of a name's words."""
-    words = F.filter(F.split(name, " "), lambda w: w != "")
-    return F.transform(words, lambda w, i: F.struct(w.alias("part"), part_type(w, i).alias("type")))
+    return F.transform(_words(name), lambda w, i: F.struct(w.alias("part"), part_type(w, i).alias("type")))
+
+
+def counted(names: DataFrame, name_col: str) -> DataFrame:
+    """(type, part, n): segment's parts of all names, counted; each different word is typed once, first in a name and elsewhere."""
+    words = names.select(F.posexplode(_words(F.col(name_col))).alias("i", "part")).groupBy("part", (F.col("i") != 0).cast("int").alias("place")).agg(F.count("*").alias("n"))
+    return words.groupBy(part_type(F.col("part"), F.col("place")).alias("type"), "part").agg(F.sum("n").alias("n"))
 
 
 def colloquial(name: Column) -> Column:
