@@ -9,6 +9,7 @@ from test_fixture_plans import plans_of, small  # noqa: F401
 
 # checkpoints that a query may make: one a numbering
 MOST = {
+    "q_novel_curve": 3,
     "q_automaton_edges": 1,
     "q_alias_counts": 1,
     "q_overlap_ratio": 1,
