@@ -8,6 +8,7 @@ from test_fixture_plans import plans_of, small  # noqa: F401
 
 # checkpoints that a query may make: one a numbering
 MOST = {
+    "q_mentions_per_doc": 2,
     "q_export_conll": 2,
     "q_docs_with_mention": 2,
     "q_gold_stats": 2,
