@@ -9,6 +9,7 @@ from test_fixture_plans import plans_of
 # of a query's optimized plan, and of the last plan that it writes down
 SLIM = {
     "q_export_conll": lambda plan, written: "(?<=" in plan and "colloquial" not in written,
+    "q_docs_with_mention": lambda plan, written: "Nordische" not in written and "AS plant" not in plan and "RLIKE" in plan,
 }
 
 
