@@ -11,6 +11,7 @@ SLIM = {
     "q_export_conll": lambda plan, written: "(?<=" in plan and "colloquial" not in written,
     "q_docs_with_mention": lambda plan, written: "Nordische" not in written and "AS plant" not in plan and "RLIKE" in plan,
     "q_mentions_per_doc": lambda plan, written: "Nordische" not in written and "AS plant" not in plan and "RLIKE" in plan,
+    "q_gold_stats": lambda plan, written: plan.count("posexplode") == 1,
 }
 
 
