@@ -13,6 +13,7 @@ SLIM = {
     "q_mentions_per_doc": lambda plan, written: "Nordische" not in written and "AS plant" not in plan and "RLIKE" in plan,
     "q_gold_stats": lambda plan, written: plan.count("posexplode") == 1,
     "q_overlap_ratio": lambda plan, written: "collect_set" not in plan,
+    "q_overlap_pivot": lambda plan, written: "Aggregate [uid" not in plan,
 }
 
 
