@@ -38,15 +38,15 @@ def _doc_labels(hint):
 
 
 def _two(spark, sf_dir, *sources):
-    """The distinct names of two lists from one set of companies, whose shuffle both sides read."""
-    held = fixture.entries(spark, sf_dir, *sources)
-    return [held.where(F.col("source") == s).select("official").distinct() for s in sources]
+    """The names of two lists, repeats included, from one set of companies, whose shuffle both sides read."""
+    held = fixture.entries(spark, sf_dir, *sources, repeats=True)
+    return [held.where(F.col("source") == s).select("official") for s in sources]
 
 
 def _partner(kind):
     def run(spark, sf_dir):
         register, other = _two(spark, sf_dir, "GAZ", "DIR")
-        return register.join(other, "official", kind)
+        return register.distinct().join(other, "official", kind)
 
     return run
 
@@ -90,6 +90,7 @@ def q_overlap_pivot(spark, sf_dir):
 def _sets(op):
     def run(spark, sf_dir):
         register, other = _two(spark, sf_dir, "GAZ", "LEI")
+        register, other = register.distinct(), other.distinct()
         return getattr(register, op)(other).distinct()
 
     return run
