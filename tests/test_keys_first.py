@@ -15,6 +15,7 @@ SLIM = {
     "q_overlap_ratio": lambda plan, written: "collect_set" not in plan,
     "q_overlap_pivot": lambda plan, written: "Aggregate [uid" not in plan,
     "q_join_semi": lambda plan, written: plan.count("Aggregate [") == 1,
+    "q_set_intersect": lambda plan, written: plan.count("Aggregate [") == 1,
 }
 
 
