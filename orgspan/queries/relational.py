@@ -90,7 +90,7 @@ def q_overlap_pivot(spark, sf_dir):
 def _sets(op):
     def run(spark, sf_dir):
         register, other = _two(spark, sf_dir, "GAZ", "LEI")
-        if op != "intersect":
+        if op == "exceptAll":  # counts repeats
             register, other = register.distinct(), other.distinct()
         return getattr(register, op)(other).distinct()
 

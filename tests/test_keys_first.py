@@ -16,6 +16,7 @@ SLIM = {
     "q_overlap_pivot": lambda plan, written: "Aggregate [uid" not in plan,
     "q_join_semi": lambda plan, written: plan.count("Aggregate [") == 1,
     "q_set_intersect": lambda plan, written: plan.count("Aggregate [") == 1,
+    "q_set_union": lambda plan, written: plan.count("Aggregate [") == 1,
 }
 
 
