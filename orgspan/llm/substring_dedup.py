@@ -9,20 +9,22 @@ smaller document starts the same string:
 1. Dictionary. Every chunk of documents sends its distinct entries (128-bit names) with their
    smallest document to the range of their name, and gets back who is smaller. All strings of an
    entry that a smaller document holds go at once; only first occurrences stay open. A corpus that
-   repeats itself shrinks here to its distinct entries.
+   repeats itself shrinks here to its distinct entries. The runs that went are noted for the chunk, so
+   that no later step parses or names entries again.
 2. Anchors. Open strings of different entries can be equal where a copied passage begins, ends or
    was edited. Each has an anchor, the place of its least hash of `gram` bytes, and equal strings have
    equal anchors. Chunks send the hashes of their anchors and get back which ones other documents
    hold as well; nothing else can be shared.
 3. Corpus order. Only the open bytes around shared anchors are sent, grouped by anchor. A task puts
    the suffixes of its pieces into the order of their first `length` bytes, by a suffix array built with
-   prefix doubling over the bytes themselves; runs of equal rank are equal strings, and the smallest
-   document of each run keeps its own.
+   prefix doubling over the bytes themselves, for suffixes that begin an open string; runs of equal rank
+   are equal strings, and the smallest document of each run keeps its own. Anchors that only one document
+   holds after all are left out.
 
 Documents are written once, in buckets by chunk, and every answer comes back to its chunk's bucket:
 texts are never shuffled. An anchor is in a row at most once a chunk and distinct piece; one that
-over `most_pieces` documents hold is split, each of its strings being grouped by its own hash. Long texts
-are taken in overlapping segments.
+over `most_pieces` documents hold is split, each of its strings being grouped by its own hash. A chunk's
+texts lie one after the other and are hashed a block at a time, whatever their lengths.
 
 Defined results: a null or empty text has no bytes. Rows of equal id are one document: they remove
 nothing from one another. Null ids count as the smallest. Texts shorter than `length` lose nothing.
@@ -53,6 +55,8 @@ PIECES = "key long, chunk long, id long, places binary, piece binary"
 _TABLE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 _BASE = 0xD6E8FEB86659FD93
 _BLOCK = 1 << 20  # places in a block and a segment have 21 bits
+STEP = 1 << 16  # strings whose hashes are worked out at a time: they stay in a processor's cache
+HELD_BYTES = 8_000_000  # of pieces that a chunk looks through for equal ones at a time
 #: Bytes of text a range of entries or of anchors stands for, about: what a task holds of one does not grow with the corpus.
 RANGE_BYTES = 16_000_000
 #: Rows of a chunk, by the most bytes of a text: a chunk has about 64 MB at most, or is one text.
@@ -93,21 +97,29 @@ def least_places(hashes: np.ndarray, width: int) -> np.ndarray:
     return (values & mask).astype(np.int32)
 
 
-def edges_of(marks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Begin and end of each run of marks."""
-    padded = np.zeros(len(marks) + 2, np.int8)
-    padded[1:-1] = marks
-    step = np.diff(padded)
-    return np.flatnonzero(step == 1), np.flatnonzero(step == -1)
+def within(begins: np.ndarray, ends: np.ndarray, n: int) -> np.ndarray:
+    """Marks of the n places that lie in one of the runs, which are in order and do not meet."""
+    edges = np.empty(2 * len(begins) + 2, np.int64)
+    edges[0], edges[1:-1:2], edges[2:-1:2], edges[-1] = 0, begins, ends, n
+    marks = np.zeros(len(edges) - 1, bool)
+    marks[1::2] = True
+    return np.repeat(marks, np.diff(edges))
 
 
-def phrases(body: np.ndarray, gram: int, length: int, every: int) -> tuple[np.ndarray, np.ndarray]:
-    """Begins of phrases, and of what comes after each; only phrases in which strings of `length` bytes start."""
-    last = len(body) - length  # begin of the last string, 0 or more
-    hits = np.flatnonzero(rolling(body, gram)[1 : last + 1] < np.uint64(2**64 // every)) + 1
-    cuts = np.empty(len(hits) + 2, np.int64)
-    cuts[0], cuts[1:-1], cuts[-1] = 0, hits, last + 1
-    return cuts[:-1], cuts[1:]
+def slices(data: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> pa.Array:
+    """The runs of bytes that begin there."""
+    offsets = np.zeros(len(sizes) + 1, np.int64)
+    np.cumsum(sizes, out=offsets[1:])
+    taken = data[np.repeat(begins - offsets[:-1], sizes) + np.arange(offsets[-1])]
+    return pa.Array.from_buffers(pa.binary(), len(sizes), [None, pa.py_buffer(offsets.astype(np.int32)), pa.py_buffer(taken)])
+
+
+def bytes_of(values: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The bytes of a binary array without nulls, one value after the other, and where each begins and the last ends."""
+    kind = np.int64 if pa.types.is_large_binary(values.type) else np.int32
+    offsets = np.frombuffer(values.buffers()[1], kind)[values.offset : values.offset + len(values) + 1].astype(np.int64) if len(values) else np.zeros(1, np.int64)
+    data = np.frombuffer(values.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]]
+    return data, offsets - offsets[0]
 
 
 def squeeze(*arrays: np.ndarray) -> bytes:
@@ -143,82 +155,115 @@ def by_bucket(chunk: int, buckets: np.ndarray, *arrays: np.ndarray) -> pa.Table:
 
 
 class Chunk:
-    """One chunk's texts in segments, its distinct dictionary entries, and what is known of them so far."""
+    """One chunk's texts, one after the other, its distinct dictionary entries, and what is known of them so far.
+
+    `segments` has a row (text, begin, end) for every `segment` strings of a text; a string is named by the place in all
+    of the chunk's bytes where it begins.
+    """
 
     def __init__(self, texts: pa.Table, length: int, gram: int, every: int, ranges: int, segment: int = _BLOCK):
-        self.length, self.gram, self.ranges = length, gram, ranges
+        self.length, self.gram, self.every, self.ranges = length, gram, every, ranges
         self.name = texts.column("chunk")[0].as_py()
-        order = np.argsort(texts.column("at").to_numpy())
+        order, bodies = np.argsort(texts.column("at").to_numpy()), texts.column("body").combine_chunks()
         self.ids = texts.column("id").to_numpy()[order]
-        bodies = texts.column("body").to_pylist()
-        #: (text, offset, bytes): strings that start in a segment lie in it whole
-        self.segments = [(k, at, body[at : at + segment + length - 1]) for k, body in enumerate(bodies[j] for j in order.tolist()) for at in range(0, max(0, len(body) - length + 1), segment)]
-        names, owner, starts, stops, parts = [], [], [], [], []
-        for number, (_, _, body) in enumerate(self.segments):
-            a, b = phrases(np.frombuffer(body, np.uint8), 12, length, every)
-            view = memoryview(body)
-            names += [xxhash.xxh3_128_digest(view[i : j + length - 1]) for i, j in zip(a.tolist(), b.tolist(), strict=True)]
-            starts.append(a)
-            stops.append(b)
-            parts.append(np.full(len(a), number))
-        joined = lambda xs: np.concatenate(xs).astype(np.int64) if xs else np.empty(0, np.int64)
-        self.starts, self.stops, self.parts = joined(starts), joined(stops), joined(parts)
-        h = np.frombuffer(b"".join(names), np.uint64).reshape(-1, 2)
-        owner = self.ids[[s[0] for s in self.segments]][self.parts] if len(self.parts) else np.empty(0, np.int64)
-        by = np.lexsort((owner, h[:, 1], h[:, 0]))
-        fresh = np.r_[True, (h[by[1:]] != h[by[:-1]]).any(1)] if len(by) else np.empty(0, bool)
-        self.entry = np.empty(len(by), np.int64)  # of each phrase, its distinct entry
-        self.entry[by] = np.cumsum(fresh) - 1
-        first = by[fresh]
-        self.names, self.least, self.owner = h[first], owner[first].copy(), owner
+        self.body, self.offsets = bytes_of(bodies if (order == np.arange(len(order))).all() else bodies.take(pa.array(order)))
+        strings = np.maximum(np.diff(self.offsets) - length + 1, 0)
+        count = -(-strings // segment)
+        text = np.repeat(np.arange(len(strings)), count)
+        at = segment * (np.arange(len(text)) - np.repeat(np.cumsum(count) - count, count))
+        self.segments = np.column_stack([text, self.offsets[text] + at, self.offsets[text] + np.minimum(at + segment, strings[text])])
+        held = np.flatnonzero(strings)
+        self.strings = within(self.offsets[held], self.offsets[held] + strings[held], len(self.body))
+
+    def text_of(self, places: np.ndarray) -> np.ndarray:
+        return np.searchsorted(self.offsets[:-1], places, "right") - 1
+
+    def phrases(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Segments, begins of phrases, and of what comes after each; only phrases in which strings of `length` bytes start."""
+        found = [self.segments[:, 1]]
+        for lo in range(0, len(self.body), STEP):
+            hits = np.flatnonzero(rolling(self.body[lo : lo + STEP + 11], 12) < np.uint64(2**64 // self.every)) + lo
+            found.append(hits[self.strings[hits]])
+        begins = np.unique(np.concatenate(found))
+        number = np.searchsorted(self.segments[:, 1], begins, "right") - 1
+        return number, begins, np.minimum(np.append(begins[1:], len(self.body)), self.segments[number, 2])
+
+    def entries(self) -> tuple[np.ndarray, ...]:
+        """Names of the distinct entries, in their order, and the smallest document of each; begin, end, document and entry of each phrase."""
+        number, starts, stops = self.phrases()
+        view, last = memoryview(self.body), self.length - 1
+        digests = bytearray()
+        for k in range(0, len(starts), STEP):
+            digests += b"".join([xxhash.xxh3_128_digest(view[i:j]) for i, j in zip(starts[k : k + STEP].tolist(), (stops[k : k + STEP] + last).tolist(), strict=True)])
+        h = np.frombuffer(digests, np.uint64).reshape(-1, 2)
+        owner = self.ids[self.segments[number, 0]]
+        by = np.argsort(h[:, 0], kind="stable")  # an entry is here twice if another one has the same first half: that costs a row only
+        fresh = np.ones(len(by), bool)
+        fresh[1:] = (h[by[1:]] != h[by[:-1]]).any(1)
+        entry = np.empty(len(by), np.int64)
+        entry[by] = np.cumsum(fresh) - 1
+        first = np.flatnonzero(fresh)
+        return h[by[first]], np.minimum.reduceat(owner[by], first) if len(first) else owner, starts, stops, owner, entry
 
     def asked(self) -> pa.Table:
         """The distinct entries by range, with their smallest document."""
-        high = np.ascontiguousarray(self.names[:, 0])
-        return by_bucket(self.name, buckets_of(high, self.ranges), high, np.ascontiguousarray(self.names[:, 1]), self.least)
-
-    def learn(self, answers: pa.Table) -> None:
-        """Takes in what the ranges said: kind 1, smaller documents of entries; kind 2, shared anchors; kind 3, removed runs."""
-        self.shared, self.runs = [], defaultdict(list)
-        first = np.searchsorted(buckets_of(np.ascontiguousarray(self.names[:, 0]), self.ranges), np.arange(self.ranges)) if len(self.names) else None
+        names, least = self.entries()[:2]
+        high = np.ascontiguousarray(names[:, 0])
+        return by_bucket(self.name, buckets_of(high, self.ranges), high, np.ascontiguousarray(names[:, 1]), least)
+
+    def learn(self, answers: pa.Table, entries: bool = True) -> None:
+        """Takes in what the ranges said: kind 1, smaller documents of entries; kind 2, shared anchors; kind 3, removed runs; kind 4, runs of removed entries.
+
+        Only kind 1 needs the entries; a step that is told kind 4 does without them.
+        """
+        self.shared, self.runs, gone = [], defaultdict(list), [np.empty((0, 2), np.int64)]
+        if entries:
+            names, least, starts, stops, owner, entry = self.entries()
+            first = np.searchsorted(buckets_of(np.ascontiguousarray(names[:, 0]), self.ranges), np.arange(self.ranges))
         for kind, bucket, blob in zip(*(answers.column(c).to_pylist() for c in ("kind", "bucket", "blob")), strict=True):
             if kind == 1:
                 at, smaller = spread(blob, np.uint32, np.int64)
-                self.least[first[bucket] + at] = smaller
+                least[first[bucket] + at] = smaller
             elif kind == 2:
                 self.shared.append(spread(blob, np.uint64, np.uint8))
-            else:
+            elif kind == 3:
                 for text, at, n in np.frombuffer(blob, np.int64).reshape(-1, 3).tolist():
                     self.runs[text].append((at, n))
-        self.gone = self.owner > self.least[self.entry] if len(self.entry) else np.empty(0, bool)
-
-    def segment_phrases(self) -> Iterator[tuple[int, int, bytes, slice]]:
-        edges = np.searchsorted(self.parts, np.arange(len(self.segments) + 1))
-        for number, (text, at, body) in enumerate(self.segments):
-            yield text, at, body, slice(edges[number], edges[number + 1])
-
-    def open_strings(self) -> Iterator[tuple[int, int, bytes, np.ndarray, np.ndarray, np.ndarray]]:
-        """Of each segment with open strings: text, offset, bytes, which strings are open, their anchors' places, hashes by place."""
-        for text, at, body, own in self.segment_phrases():
-            open_ = np.ones(len(body) - self.length + 1, bool)
-            for a, b in zip(self.starts[own][self.gone[own]].tolist(), self.stops[own][self.gone[own]].tolist(), strict=True):
-                open_[a:b] = False
-            if open_.any():
-                hashes = rolling(np.frombuffer(body, np.uint8), self.gram)
-                yield text, at, body, open_, least_places(hashes, self.length - self.gram + 1), hashes
+            else:
+                gone.append(np.column_stack(spread(blob, np.int64, np.int64)))
+        if entries:
+            marks = owner > least[entry]
+            begins, ends = starts[marks], stops[marks]
+            apart = begins[1:] != ends[:-1]  # strings of two texts never meet
+            gone.append(np.column_stack([begins[np.r_[True, apart]], ends[np.r_[apart, True]]]) if len(begins) else gone[0])
+        #: begins and ends of the runs of strings that went with their entries
+        self.gone = np.concatenate(gone)
+
+    def open_strings(self) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
+        """Block by block, where strings are open: begin of the block, which strings are open, their anchors' places, hashes by place."""
+        gone = within(self.gone[:, 0], self.gone[:, 1], len(self.strings))
+        for lo in range(0, len(self.body) - self.length + 1, STEP):
+            body = self.body[lo : lo + STEP + self.length - 1]
+            own = slice(lo, lo + len(body) - self.length + 1)
+            here = self.strings[own] & ~gone[own]
+            if here.any():
+                hashes = rolling(body, self.gram)
+                yield lo, here, least_places(hashes, self.length - self.gram + 1), hashes
 
     def anchors(self) -> tuple[np.ndarray, np.ndarray]:
         """Distinct anchor hashes of open strings, sorted, and how many texts hold each."""
         found, texts = [], []
-        for text, _, _, open_, places, hashes in self.open_strings():
+        for lo, open_, places, hashes in self.open_strings():
             chosen = places[open_]
             fresh = np.empty(len(chosen), bool)
             fresh[0], fresh[1:] = True, chosen[1:] != chosen[:-1]
-            found.append(hashes[chosen[fresh]])
-            texts.append(np.full(len(found[-1]), text, np.int32))
+            chosen = chosen[fresh]
+            found.append(hashes[chosen])
+            texts.append(self.text_of(chosen + lo).astype(np.int32))
         if not found:
             return np.empty(0, np.uint64), np.empty(0, np.int64)
         keys, texts = np.concatenate(found), np.concatenate(texts)
+        del found
         order = np.argsort(keys, kind="stable")  # texts stay in order
         keys, texts = keys[order], texts[order]
         fresh = np.ones(len(keys), bool)
@@ -229,69 +274,85 @@ class Chunk:
         return keys[at], np.add.reduceat(apart.astype(np.int64), at)
 
     def asked_anchors(self) -> pa.Table:
+        """The anchors by range; and under a bucket below 0, for the steps to come, the runs that went with their entries."""
         keys, counts = self.anchors()
-        return by_bucket(self.name, buckets_of(keys, self.ranges), keys, np.floor(np.log2(np.maximum(counts, 1))).astype(np.uint8))
+        asked = by_bucket(self.name, buckets_of(keys, self.ranges), keys, np.floor(np.log2(np.maximum(counts, 1))).astype(np.uint8))
+        own = np.full(len(self.gone), -1 - self.name % self.ranges)
+        return pa.concat_tables([asked, by_bucket(self.name, own, np.ascontiguousarray(self.gone[:, 0]), np.ascontiguousarray(self.gone[:, 1]))])
 
     def pieces(self) -> pa.Table:
         """Rows of PIECES: each distinct run of open strings around a shared anchor, with where it stands."""
         keys, split_too = (np.concatenate([f[k] for f in self.shared]) if self.shared else np.empty(0, t) for k, t in ((0, np.uint64), (1, np.uint8)))
         order = np.argsort(keys)
         keys, split_too = keys[order], split_too[order] == 2
-        found: dict[tuple[int, bytes], list[int]] = defaultdict(list)
-        last = self.length - 1
-        for text, at, body, open_, places, hashes in self.open_strings() if len(keys) else ():
-            # runs of strings with one anchor, and which of these anchors are shared
-            fresh = np.empty(len(places), bool)
-            fresh[0], fresh[1:] = True, places[1:] != places[:-1]
-            begins = np.flatnonzero(fresh)
+        out = [pa.table([pa.array([], t) for t in arrow_schema(PIECES).types], schema=arrow_schema(PIECES))]
+        held: list[tuple] = []
+        size = 0
+        single: dict[tuple[int, bytes], list[int]] = defaultdict(list)
+        for lo, open_, places, hashes in self.open_strings() if len(keys) else ():
+            # runs of open strings with one anchor, and which of these anchors are shared
+            turns = np.empty(len(places) + 1, bool)
+            turns[0] = turns[-1] = True
+            turns[1:-1] = (places[1:] != places[:-1]) | (open_[1:] != open_[:-1])
+            edges = np.flatnonzero(turns)
+            runs = open_[edges[:-1]]
+            begins, ends = edges[:-1][runs], edges[1:][runs]
             names = hashes[places[begins]]
             where = np.minimum(np.searchsorted(keys, names), len(keys) - 1)
             shared = keys[where] == names
-            if not shared.any():
-                continue
-            ends = np.append(begins[1:], len(places))
-            for a, b, name, each in zip(begins[shared].tolist(), ends[shared].tolist(), names[shared].view(np.int64).tolist(), split_too[where[shared]].tolist(), strict=True):
-                if not open_[a:b].all():
-                    runs = zip(*(x.tolist() for x in edges_of(open_[a:b])), strict=True)
-                else:
-                    runs = ((0, b - a),)
-                for x, y in runs:
-                    if each:
-                        for k in range(a + x, a + y):
-                            string = body[k : k + self.length]
-                            found[xxhash.xxh3_64_intdigest(string) - 2**63, string] += text, at + k
-                    else:
-                        found[name, body[a + x : a + y + last]] += text, at + a + x
-        columns: list[list] = [[], [], [], [], []]
-        ids = self.ids.tolist()
-        for (key, piece), places in found.items():
-            stands = [(ids[text], text, start) for text, start in zip(places[::2], places[1::2], strict=True)]
-            for column, value in zip(columns, (key, self.name, min(stands)[0], np.array(stands, np.int64).tobytes(), piece), strict=True):
-                column.append(value)
-        schema = arrow_schema(PIECES)
-        return pa.table([pa.array(c, t) for c, t in zip(columns, schema.types, strict=True)], schema=schema)
+            each = shared & split_too[where]
+            for a, b in zip((begins[each] + lo).tolist(), (ends[each] + lo).tolist(), strict=True):
+                for k in range(a, b):
+                    string = self.body[k : k + self.length].tobytes()
+                    single[xxhash.xxh3_64_intdigest(string) - 2**63, string].append(k)
+            shared &= ~each
+            held.append((names[shared].view(np.int64), begins[shared] + lo, ends[shared] - begins[shared] + self.length - 1))
+            size += int(held[-1][2].sum())
+            if size > HELD_BYTES:
+                out.append(self._rows(*(np.concatenate(x) for x in zip(*held, strict=True))))
+                held, size = [], 0
+        if held:
+            out.append(self._rows(*(np.concatenate(x) for x in zip(*held, strict=True))))
+        if single:
+            counts = [len(places) for places in single.values()]
+            out.append(self._placed(np.array([key for key, _ in single]), np.array(counts), np.concatenate([np.array(x) for x in single.values()]), pa.array([string for _, string in single], pa.binary())))
+        return pa.concat_tables(out)
+
+    def _rows(self, names: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> pa.Table:
+        """Rows of PIECES: equal pieces, which have equal anchors, are one row."""
+        found = slices(self.body, begins, sizes).dictionary_encode()
+        which = found.indices.to_numpy()
+        order, counts = np.argsort(which, kind="stable"), np.bincount(which, minlength=len(found.dictionary))
+        return self._placed(names[order[np.cumsum(counts) - counts]], counts, begins[order], found.dictionary)
+
+    def _placed(self, keys: np.ndarray, counts: np.ndarray, begins: np.ndarray, pieces: pa.Array) -> pa.Table:
+        """Rows of PIECES, each of which stands at so many of the places in turn."""
+        text = self.text_of(begins)
+        stands = np.column_stack([self.ids[text], text, begins - self.offsets[text]]).astype(np.int64)
+        first = np.cumsum(counts) - counts
+        least = np.minimum.reduceat(stands[:, 0], first) if len(first) else np.empty(0, np.int64)
+        places = pa.Array.from_buffers(pa.binary(), len(keys), [None, pa.py_buffer(np.r_[0, 24 * np.cumsum(counts)].astype(np.int32)), pa.py_buffer(stands)])
+        return pa.table([pa.array(keys, pa.int64()), pa.array(np.full(len(keys), self.name, np.int64)), pa.array(least), places, pieces], schema=arrow_schema(PIECES))
 
     def stripped(self) -> list[tuple[bytes, int, int, int] | None]:
         """Of each text, in the order of `at`: bytes that stay, bytes, removed bytes, removed runs; None where it stays whole."""
-        gone = defaultdict(list)
-        for text, at, _, own in self.segment_phrases():
-            for a, b in zip(self.starts[own][self.gone[own]].tolist(), self.stops[own][self.gone[own]].tolist(), strict=True):
-                gone[text].append((at + a, b - a))
-        for text, runs in self.runs.items():
-            gone[text] += runs
-        whole = defaultdict(list)
-        for text, at, body in self.segments:
-            if text in gone:
-                whole[text].append(body if at == 0 else body[self.length - 1 :])
+        told = np.array([(text, at, n) for text, runs in self.runs.items() for at, n in runs], np.int64).reshape(-1, 3)
+        begins = np.r_[self.gone[:, 0], self.offsets[told[:, 0]] + told[:, 1]]
+        ends = np.r_[self.gone[:, 1], self.offsets[told[:, 0]] + told[:, 1] + told[:, 2]] + self.length - 1
         out: list = [None] * len(self.ids)
-        for text, runs in gone.items():
-            body = np.frombuffer(b"".join(whole[text]), np.uint8)
-            step = np.zeros(len(body) + 1, np.int32)
-            at = np.array(runs, np.int64)
-            np.add.at(step, at[:, 0], 1)
-            np.add.at(step, at[:, 0] + at[:, 1] + self.length - 1, -1)
-            away = np.cumsum(step[:-1]) > 0
-            out[text] = body[~away].tobytes(), len(body), int(away.sum()), int(np.diff(np.r_[0, away.astype(np.int8)]).clip(0).sum())
+        if not len(begins):
+            return out
+        order = np.argsort(begins)
+        begins, ends, text = begins[order], np.maximum.accumulate(ends[order]), self.text_of(begins[order])
+        apart = (begins[1:] > ends[:-1]) | (text[1:] != text[:-1])  # no string reaches into the next text
+        begins, ends, text = begins[np.r_[True, apart]], ends[np.r_[apart, True]], text[np.r_[True, apart]]
+        cuts = np.flatnonzero(np.r_[True, text[1:] != text[:-1], True])
+        away = np.r_[0, np.cumsum(ends - begins)][cuts]
+        view, offsets, begins, ends = memoryview(self.body), self.offsets.tolist(), begins.tolist(), ends.tolist()
+        for k, number in enumerate(text[cuts[:-1]].tolist()):
+            own = slice(cuts[k], cuts[k + 1])
+            stay = b"".join([view[i:j] for i, j in zip([offsets[number], *ends[own]], [*begins[own], offsets[number + 1]], strict=True)])
+            out[number] = stay, offsets[number + 1] - offsets[number], int(away[k + 1] - away[k]), int(cuts[k + 1] - cuts[k])
         return out
 
 
@@ -316,7 +377,13 @@ def smaller_documents(rows: pa.Table) -> pa.Table:
 
 
 def shared_anchors(rows: pa.Table, most_pieces: int) -> pa.Table:
-    """Of one range's anchors: for each chunk which ones several texts hold (1), and which so many that they are split (2)."""
+    """Of one range's anchors: for each chunk which ones several texts hold (1), and which so many that they are split (2).
+
+    What a chunk has sent to itself, below bucket 0, goes back as it is, as kind 4.
+    """
+    bucket = rows.column("bucket")[0].as_py()
+    if bucket < 0:
+        return _answers([(chunk, 4, bucket, blob) for chunk, blob in zip(*(rows.column(c).to_pylist() for c in ("chunk", "blob")), strict=True)])
     chunks = rows.column("chunk").to_pylist()
     parts = [spread(b, np.uint64, np.uint8) for b in rows.column("blob").to_pylist()]
     keys, counts = np.concatenate([p[0] for p in parts]), np.exp2(np.concatenate([p[1] for p in parts]).astype(float))
@@ -329,7 +396,7 @@ def shared_anchors(rows: pa.Table, most_pieces: int) -> pa.Table:
     for chunk, part in zip(chunks, parts, strict=True):
         own = flags[at : at + len(part[0])]
         if own.any():
-            out.append((chunk, 2, rows.column("bucket")[0].as_py(), squeeze(part[0][own > 0], own[own > 0])))
+            out.append((chunk, 2, bucket, squeeze(part[0][own > 0], own[own > 0])))
         at += len(own)
     return _answers(out)
 
@@ -339,43 +406,78 @@ def _answers(rows: list[tuple]) -> pa.Table:
     return pa.table([pa.array([r[k] for r in rows], t) for k, t in enumerate(schema.types)], schema=schema)
 
 
-def suffix_ranks(text: np.ndarray, length: int) -> np.ndarray:
+def suffix_ranks(text: np.ndarray, length: int, wanted: np.ndarray | None = None) -> np.ndarray:
     """Ranks of the suffixes in the order of their first `length` bytes (8 or more): equal for equal strings only.
 
-    Prefix doubling, begun at eight bytes; places with fewer than `length` bytes after them are left out.
+    Prefix doubling, begun at eight bytes; places with fewer than `length` bytes after them are left out. With `wanted`,
+    marks of these places, only they have ranks, and each doubling ranks only the places that the next one asks for.
     """
-    n = len(text) - 7
-    value = np.zeros(n, np.uint64)
-    for k in range(8):
-        value = (value << np.uint64(8)) | text[k : k + n]
-    rank, done = np.unique(value, return_inverse=True)[1].astype(np.uint64), 8
+    steps, done = [], 8
     while done < length:
-        step = min(done, length - done)
-        pair = (rank[: len(rank) - step] << np.uint64(32)) | rank[step:]
-        rank, done = np.unique(pair, return_inverse=True)[1].astype(np.uint64), done + step
+        steps.append(min(done, length - done))
+        done += steps[-1]
+    needs = [np.ones(max(len(text) - length + 1, 0), bool) if wanted is None else wanted]
+    for step in reversed(steps):  # of every doubling, the places whose ranks the following one reads
+        need = np.zeros(len(needs[-1]) + step, bool)
+        need[:-step] = needs[-1]
+        need[step:] |= needs[-1]
+        needs.append(need)
+    n = len(needs[-1])
+    at = np.flatnonzero(needs.pop())
+    value = np.ndarray((n,), ">u8", text[: n + 7].tobytes(), strides=(1,))[at].astype(np.uint64)
+    rank = np.zeros(n, np.uint64)
+    rank[at] = dense(value)
+    for step in steps:
+        at = np.flatnonzero(needs.pop())
+        value = (rank[at] << np.uint64(32)) | rank[at + step]
+        rank = np.zeros(len(rank) - step, np.uint64)
+        rank[at] = dense(value)
     return rank
 
 
-def removed_runs(chunks: list[int], ids: list[int], places: list[bytes], pieces: list[bytes], length: int) -> Iterator[tuple[int, bytes]]:
-    """(chunk, runs): for every place of a piece the runs (text, begin, strings) that a smaller document starts as well."""
-    entries: dict[bytes, int] = {}
-    which = [entries.setdefault(p, len(entries)) for p in pieces]  # pieces that chunks share stand in the suffix array once
-    least = np.full(len(entries), np.iinfo(np.int64).max)
-    np.minimum.at(least, which, ids)
-    sizes = np.array([len(p) for p in entries])
-    ends = np.cumsum(sizes)
-    begins = ends - sizes
-    ranks = suffix_ranks(np.frombuffer(b"".join(entries), np.uint8), length)
+def dense(values: np.ndarray) -> np.ndarray:
+    """The rank of each value among the different ones."""
+    order = np.argsort(values)
+    values = values[order]
+    fresh = np.zeros(len(values), np.uint64)
+    fresh[1:] = values[1:] != values[:-1]
+    out = np.empty(len(values), np.uint64)
+    out[order] = np.cumsum(fresh)
+    return out
+
+
+def removed_runs(rows: pa.Table, length: int) -> Iterator[tuple[int, bytes]]:
+    """(chunk, runs): for every place of a piece the runs (text, begin, strings) that a smaller document starts as well.
+
+    rows are rows of PIECES in the order of their keys.
+    """
+    counts = pc.binary_length(rows.column("places")).to_numpy() // 24
+    ids = bytes_of(rows.column("places").combine_chunks())[0].view(np.int64)[::3]
+    keys = rows.column("key").to_numpy()
+    first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+    stand = (np.cumsum(counts) - counts)[first]
+    several = np.minimum.reduceat(ids, stand) < np.maximum.reduceat(ids, stand)  # of each key; a document takes nothing from itself
+    if not several.all():
+        rows = rows.filter(pa.array(np.repeat(several, np.diff(np.append(first, len(keys))))))
+        if not rows.num_rows:
+            return
+    chunks, counts = rows.column("chunk").to_numpy(), pc.binary_length(rows.column("places")).to_numpy() // 24
+    stands = bytes_of(rows.column("places").combine_chunks())[0].view(np.int64).reshape(-1, 3)
+    found = rows.column("piece").combine_chunks().dictionary_encode()  # pieces that chunks share stand in the suffix array once
+    which = found.indices.to_numpy()
+    least = np.full(len(found.dictionary), np.iinfo(np.int64).max)
+    np.minimum.at(least, which, rows.column("id").to_numpy())
+    text, begins = bytes_of(found.dictionary)
+    sizes = np.diff(begins)
     strings = sizes - length + 1  # of each entry
-    at = np.repeat(begins - np.r_[0, np.cumsum(strings)[:-1]], strings) + np.arange(strings.sum())
-    rank, owner = ranks[at].astype(np.int64), np.repeat(least, strings)
-    first = np.full(len(ranks), np.iinfo(np.int64).max)
+    wanted = within(begins[:-1], begins[:-1] + strings, len(text))[: len(text) - length + 1]
+    rank, owner = suffix_ranks(text, length, wanted)[wanted].astype(np.int64), np.repeat(least, strings)
+    first = np.full(int(rank.max()) + 1, np.iinfo(np.int64).max)
     np.minimum.at(first, rank, owner)
     smallest, offsets = first[rank], np.r_[0, np.cumsum(strings)]
     # every place of every piece, string by string
-    stands = np.frombuffer(b"".join(places), np.int64).reshape(-1, 3)
-    row = np.repeat(np.arange(len(pieces)), [len(p) // 24 for p in places])
-    entry = np.array(which)[row]
+    row = np.repeat(np.arange(len(counts)), counts)
+    entry = which[row]
     sizes = strings[entry]
     begins = np.cumsum(sizes) - sizes
     string = np.arange(sizes.sum()) + np.repeat(offsets[entry] - begins, sizes)
@@ -387,7 +489,7 @@ def removed_runs(chunks: list[int], ids: list[int], places: list[bytes], pieces:
     closes[begins + sizes - 1] = away[begins + sizes - 1]
     first, last = np.flatnonzero(opens), np.flatnonzero(closes)
     place = np.searchsorted(begins, first, "right") - 1
-    owner, runs = np.array(chunks)[row[place]], np.column_stack([stands[place, 1], stands[place, 2] + first - begins[place], last - first + 1])
+    owner, runs = chunks[row[place]], np.column_stack([stands[place, 1], stands[place, 2] + first - begins[place], last - first + 1])
     order = np.argsort(owner, kind="stable")
     for part in np.split(order, np.flatnonzero(np.diff(owner[order])) + 1) if len(order) else ():
         yield int(owner[part[0]]), runs[part].tobytes()
@@ -398,23 +500,28 @@ def ordered_pieces(pieces: DataFrame, length: int, slice_bytes: int) -> DataFram
     rows = pieces.repartition(shuffle_partitions(pieces.sparkSession), "key").sortWithinPartitions("key")
 
     def emit(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[list] = [[], [], [], [], []]
+        held: list[pa.RecordBatch] = []
         size = 0
 
-        def done() -> pa.RecordBatch:
-            out = [(chunk, 3, 0, blob) for chunk, blob in removed_runs(*held[1:], length)]
-            return _answers(out).combine_chunks().to_batches()[0] if out else pa.record_batch([pa.array([], t) for t in arrow_schema(ANSWERED).types], schema=arrow_schema(ANSWERED))
+        def done() -> list[pa.RecordBatch]:
+            return _answers([(chunk, 3, 0, blob) for chunk, blob in removed_runs(pa.Table.from_batches(held), length)]).to_batches()
 
         for batch in batches:
-            for row in zip(*(batch.column(c).to_pylist() for c in ("key", "chunk", "id", "places", "piece")), strict=True):
-                if size > slice_bytes and row[0] != held[0][-1]:
-                    yield done()
-                    held, size = [[], [], [], [], []], 0
-                for column, value in zip(held, row, strict=True):
-                    column.append(value)
-                size += len(row[4])
-        if held[0]:
-            yield done()
+            while batch.num_rows:
+                keys, sizes = batch.column("key").to_numpy(), np.cumsum(pc.binary_length(batch.column("piece")).to_numpy())
+                # all of the slice that fits, and the rest of its last key
+                fits = int(np.searchsorted(sizes, slice_bytes - size, "right"))
+                last = keys[fits] if fits < len(keys) else None
+                own = len(keys) if last is None else int(np.searchsorted(keys, held[-1].column("key")[-1].as_py() if not fits and held else last, "right"))
+                if own:
+                    held.append(batch.slice(0, own))
+                    size += int(sizes[own - 1])
+                batch = batch.slice(own)
+                if batch.num_rows:
+                    yield from done()
+                    held, size = [], 0
+        if held:
+            yield from done()
 
     return rows.mapInArrow(emit, ANSWERED)
 
@@ -447,17 +554,17 @@ def dedup_substrings(docs: DataFrame, length: int = 50, gram: int = 24, every: i
     def chunk(rows: pa.Table) -> Chunk:
         return Chunk(rows, length, gram, every, ranges)
 
-    def told(rows: pa.Table, answers: pa.Table) -> Chunk:
+    def told(rows: pa.Table, answers: pa.Table, entries: bool = False) -> Chunk:
         own = chunk(rows)
-        own.learn(answers)
+        own.learn(answers, entries)
         return own
 
     asked = texts.groupBy("chunk").applyInArrow(lambda t: chunk(t).asked(), ASKED)
     first = stored(asked.groupBy("bucket").applyInArrow(smaller_documents, ANSWERED))
     grouped = lambda answers: texts.groupBy("chunk").cogroup(answers.groupBy("chunk"))
-    anchors = grouped(first).applyInArrow(lambda t, a: told(t, a).asked_anchors(), ASKED)
+    anchors = grouped(first).applyInArrow(lambda t, a: told(t, a, entries=True).asked_anchors(), ASKED)
     second = stored(anchors.groupBy("bucket").applyInArrow(lambda t: shared_anchors(t, most_pieces), ANSWERED))
-    pieces = grouped(first.unionByName(second)).applyInArrow(lambda t, a: told(t, a).pieces(), PIECES)
+    pieces = grouped(second).applyInArrow(lambda t, a: told(t, a).pieces(), PIECES)
     third = stored(ordered_pieces(pieces, length, slice_bytes))
     kept = pa.struct([("kept", pa.binary()), ("bytes", pa.int64()), ("removed", pa.int64()), ("spans", pa.int64())])
 
@@ -473,7 +580,7 @@ def dedup_substrings(docs: DataFrame, length: int = 50, gram: int = 24, every: i
 
     docs_columns = docs.columns
     result = T.StructType([T.StructField("row", table.schema["row"].dataType), T.StructField("kept", T._parse_datatype_string("kept binary, bytes long, removed long, spans long"))])
-    stripped = table.select("chunk", "at", "id", "row").groupBy("chunk").cogroup(first.unionByName(third).groupBy("chunk")).applyInArrow(strip, result)
+    stripped = table.select("chunk", "at", "id", "row").groupBy("chunk").cogroup(second.where("kind = 4").unionByName(third).groupBy("chunk")).applyInArrow(strip, result)
     return stripped.select(*[c for c, name in zip(unpacked(docs, "row"), docs.columns, strict=True) if name != out], F.col("kept").alias(out))
 
 

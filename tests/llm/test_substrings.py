@@ -99,3 +99,64 @@ def test_ranges_grow_with_the_corpus_and_change_no_result(spark, monkeypatch):
     total = sum(len((text or "").encode()) for _, text in rows)
     assert held == [-(-total // 3000)] and held[0] > 4  # of 4 shuffle partitions
     assert plain(df.limit(0).selectExpr("cast(text as binary) as body"), 4) == 4
+
+
+def in_process(rows, chunk_rows, most_pieces, length=50):
+    """(kept bytes, bytes, removed, spans) by id, step by step as the operator does, all ranges one."""
+    import pyarrow as pa
+
+    tables = []
+    for k, at in enumerate(range(0, len(rows), chunk_rows)):
+        part = rows[at : at + chunk_rows]
+        columns = [k] * len(part), list(range(len(part))), [r[0] for r in part], [(r[1] or "").encode() for r in part]
+        tables.append(pa.table({n: pa.array(c, t) for n, c, t in zip(("chunk", "at", "id", "body"), columns, (pa.int64(), pa.int64(), pa.int64(), pa.binary()), strict=True)}))
+    chunks = lambda: [substring_dedup.Chunk(t, length, 24, 64, 1) for t in tables]
+    own = lambda answers, c: answers.filter(pa.array(answers.column("chunk").to_numpy() == c.name))
+    grouped = lambda asked, answer: pa.concat_tables([answer(asked.filter(pa.array(asked.column("bucket").to_numpy() == b))) for b in sorted(set(asked.column("bucket").to_pylist()))])
+    first = grouped(pa.concat_tables([c.asked() for c in chunks()]), substring_dedup.smaller_documents)
+    told = chunks()
+    for c in told:
+        c.learn(own(first, c))
+    second = grouped(pa.concat_tables([c.asked_anchors() for c in told]), lambda t: substring_dedup.shared_anchors(t, most_pieces))
+    yield
+    told = chunks()
+    for c in told:
+        c.learn(own(second, c), entries=False)
+    pieces = pa.concat_tables([c.pieces() for c in told]).sort_by("key")
+    third = substring_dedup._answers([(chunk, 3, 0, blob) for chunk, blob in substring_dedup.removed_runs(pieces, length)])
+    told, out = chunks(), {}
+    for c in told:
+        c.learn(pa.concat_tables([own(second, c), own(third, c)]), entries=False)
+        bodies = [(text or "").encode() for _, text in rows[c.name * chunk_rows :][: len(c.ids)]]
+        out |= {i: kept or (body, len(body), 0, 0) for i, kept, body in zip(c.ids.tolist(), c.stripped(), bodies, strict=True)}
+    yield out
+
+
+@pytest.mark.parametrize(("step", "held", "most_pieces"), [(1 << 16, 8_000_000, 65_536), (64, 500, 65_536), (100, 500, 2)])
+def test_entries_are_worked_out_for_two_steps_only(monkeypatch, step, held, most_pieces):
+    monkeypatch.setattr(substring_dedup, "STEP", step, raising=False)
+    monkeypatch.setattr(substring_dedup, "HELD_BYTES", held, raising=False)
+    rows = cases(7)
+    steps = in_process(rows, 40, most_pieces)
+    next(steps)
+
+    def named_again(_):
+        raise AssertionError("an entry was named once more")
+
+    monkeypatch.setattr(substring_dedup.xxhash, "xxh3_128_digest", named_again)
+    assert next(steps) == brute(rows)
+
+
+def test_only_wanted_suffixes_are_sorted(monkeypatch):
+    rng = np.random.default_rng(3)
+    text = rng.integers(97, 99, 3000).astype(np.uint8)
+    wanted = np.zeros(2951, bool)
+    wanted[np.r_[0:5, 700:712, 2940:2951]] = True
+    sizes = []
+    plain = np.argsort
+    monkeypatch.setattr(substring_dedup.np, "argsort", lambda a, *x, **y: sizes.append(len(a)) or plain(a, *x, **y))
+    ranks = substring_dedup.suffix_ranks(text, 50, wanted)[wanted].tolist()
+    strings = [text[p : p + 50].tobytes() for p in np.flatnonzero(wanted)]
+    order = sorted(set(strings))
+    assert ranks == [order.index(s) for s in strings]
+    assert len(sizes) == 4 and sizes[-1] == 28 and max(sizes) < 300
