@@ -5,11 +5,14 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+import __spark_entry__ as entry
 from orgspan.evaluation import measures
+from orgspan.fixtures import tables
 from orgspan.match import lists
 from orgspan.names import aliases
 from orgspan.queries import reference
 from orgspan.text import stem_de
+from test_fixture_plans import small  # noqa: F401
 
 NAMES = [("ENC", 1, "Deutsche Bank AG"), ("ENC", 2, "Bank"), ("GAZ", 3, "Deutsche Bank Leasing Europe GmbH"), ("GAZ", 4, "Bank Leasing"), ("LEI", 5, "LEASING EUROPE AG"), ("ALL", 6, "Bank Leasing"), ("ALL", 7, " ")]
 
@@ -68,3 +71,18 @@ def test_counts_equal_brute_force(spark, held):
     rows = measures.by_bits(spans, truth, folds, systems, lists.SYSTEMS), measures.by_system(lists.by_list(spans), truth, folds, systems)
     for got in rows:
         assert sorted((r.list, r.variant, r.fold, r.tp, r.fp, r.fn) for r in got.collect()) == sorted(want)
+
+
+def test_means_write_sentences_down_once_and_equal_their_sql(spark, small, monkeypatch):  # noqa: F811
+    sf_dir, con = small
+    seen = {"cut": [], "kept": []}
+    for name in seen:
+        plain = getattr(tables, name)
+        monkeypatch.setattr(tables, name, lambda df, name=name, plain=plain: seen[name].append(df.columns) or plain(df))
+    found = entry.queries()["q_variant_means"](spark, sf_dir)
+    want = con.execute(entry.oracle_sql()["q_variant_means"])
+    names = [c[0] for c in want.description]
+    rows = sorted(map(repr, want.fetchall()))
+    assert sorted(map(repr, map(tuple, found.select(*names).collect()))) == rows and rows
+    assert [c for c in seen["kept"] if "tokens" in c] == [["doc_id", "sent_no", "tokens", "mention_kind", "m_start", "m_len"]]
+    assert not [c for c in seen["cut"] + seen["kept"] if "stems" in c] and not [c for c in seen["cut"] if "tokens" in c or "form" in c or "official" in c]
