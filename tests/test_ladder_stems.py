@@ -34,3 +34,10 @@ def test_alias_counts_count_stems(spark, listed):
     found = entry.queries()["q_alias_counts"](spark, "")
     assert sorted(map(tuple, found.select("source", "forms", "n").collect())) == [("ENC", 4, 1), ("GAZ", 2, 1), ("GAZ", 4, 1)]
     assert "rungs" in entry.oracle_sql()["q_alias_counts"]
+
+
+def test_alias_ladder_has_stems(spark, listed):
+    found = entry.queries()["q_alias_ladder"](spark, "")
+    rows = sorted((r.step, r.form) for r in found.where("source = 'GAZ' and name_id = 1").collect())
+    assert rows == [(0, "Deutsche Presse AG"), (1, "Deutsche Presse"), (5, "Deutsch Press Ag"), (6, "Deutsch Press")]
+    assert "rungs" in entry.oracle_sql()["q_alias_ladder"]
